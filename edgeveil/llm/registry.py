@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from edgeveil.llm import mixing, sharding, warc
+from edgeveil.llm import licenses, mixing, quality, sharding, warc
 
 QUERIES = {
     "op2_sharding": sharding.op2_sharding,
+    "op6_quality": quality.op6_quality,
     "op7_mixing": mixing.op7_mixing,
+    "op8_licenses": licenses.op8_licenses,
     "op10_warc": warc.op10_warc,
 }
-SQL = {"op7_mixing": mixing.SQL, "op10_warc": warc.SQL}
+SQL = {"op6_quality": quality.SQL, "op7_mixing": mixing.SQL, "op10_warc": warc.SQL}
