@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from edgeveil.llm import langid, licenses, mixing, quality, sharding, simhash, warc
+from edgeveil.llm import decontam, langid, licenses, mixing, quality, sharding, simhash, warc
 
 QUERIES = {
     "op1_langid": langid.op1_langid,
     "op2_sharding": sharding.op2_sharding,
     "op4_simhash": simhash.op4_simhash,
+    "op5_decontaminate": decontam.op5_decontaminate,
     "op6_quality": quality.op6_quality,
     "op7_mixing": mixing.op7_mixing,
     "op8_licenses": licenses.op8_licenses,
