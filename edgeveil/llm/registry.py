@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from edgeveil.llm import decontam, langid, licenses, mixing, quality, sharding, simhash, warc
+from edgeveil.llm import decontam, langid, licenses, mixing, quality, sharding, simhash, suffixes, warc
 
 QUERIES = {
     "op1_langid": langid.op1_langid,
@@ -12,6 +12,7 @@ QUERIES = {
     "op6_quality": quality.op6_quality,
     "op7_mixing": mixing.op7_mixing,
     "op8_licenses": licenses.op8_licenses,
+    "op9_suffixes": suffixes.op9_suffixes,
     "op10_warc": warc.op10_warc,
 }
 SQL = {"op6_quality": quality.SQL, "op7_mixing": mixing.SQL, "op10_warc": warc.SQL}
