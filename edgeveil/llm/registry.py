@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from edgeveil.llm import decontam, langid, licenses, mixing, quality, sharding, simhash, suffixes, warc
+from edgeveil.llm import decontam, htmltext, langid, licenses, mixing, quality, sharding, simhash, suffixes, warc
 
 QUERIES = {
     "op1_langid": langid.op1_langid,
     "op2_sharding": sharding.op2_sharding,
+    "op3_html": htmltext.op3_html,
     "op4_simhash": simhash.op4_simhash,
     "op5_decontaminate": decontam.op5_decontaminate,
     "op6_quality": quality.op6_quality,
