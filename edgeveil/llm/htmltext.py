@@ -5,7 +5,7 @@ kind (menus, footers, forms, scripts and the like) or by name (class or id such
 `comments`) are left out. Pass one decides blocks by link density, length and stop-word
 density; pass two gives short undecided blocks the label of the nearest decided block,
 the following one if both are as near (so a heading goes with its text), and where none is
-decided, of their being inside an article.
+decided they are all kept.
 
 Defined results: null or empty html gives empty text; unclosed and stray tags are taken as
 browsers take them; repeated rows give repeated rows; an empty table gives an empty table;
@@ -113,9 +113,9 @@ def main_blocks(html: str | None) -> list[str]:
         last = i if found[i] is not None else last
         after[i] = last
     kept = []
-    for i, (text, _, article) in enumerate(parser.blocks):
+    for i, (text, _, _) in enumerate(parser.blocks):
         near = sorted((abs(j - i), j < i, j) for j in (before[i], after[i]) if j is not None)
-        if found[near[0][2]] if near else article:
+        if not near or found[near[0][2]]:
             kept.append(text)
     return kept
 
