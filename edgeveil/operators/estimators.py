@@ -169,7 +169,7 @@ def tuple_estimates(r: DataFrame, p: int, budget: Budget, method: str, copies: i
     f, s2 = {c: report(c, others(c)) for c in places}, {c: variance(c) for c in places}
     if method == "single":
         if by_degree:
-            low = F.least(*[F.struct(F.col(f"d_{c}"), F.lit(c).alias("c")) for c in places])["c"]
+            low = F.least(*[F.struct(F.col(f"d_{c}").alias("d"), F.lit(c).alias("c")) for c in places])["c"]
             pick = lambda m: F.element_at(F.array(*[m[c] for c in places]), low)
         else:
             pick = lambda m: m[1]
