@@ -22,7 +22,7 @@ class Channel:
 
     @property
     def flip(self) -> float:
-        return 1 / (1 + exp(self.eps))
+        return exp(-self.eps) / (1 + exp(-self.eps))
 
     @property
     def gamma(self) -> float:
