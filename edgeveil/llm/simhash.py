@@ -2,14 +2,18 @@
 
 Two 64-bit fingerprints that differ in at most two bits agree on one of their two halves
 but for one bit at most. Every fingerprint is indexed by both halves as they are and by
-every half with one bit wiped out; equal keys make candidates, which are verified.
+its lower half with one bit wiped out; equal keys make candidates, which are verified. Wiping
+the upper half as well would only find again what is found: with no bit or both bits in
+one half, the other is equal, and with a bit in each, the lower half differs by one.
 
 Only different fingerprints are indexed. A key with two fingerprints is itself the pair.
 A wildcard key matters only if both values of its bit occur in it. In keys with up to
-`MOST_PAIRED` fingerprints all are compared; in larger ones the members get the variants of
-the other half too (two bits wiped where the halves are equal, one where they differ), and
-all that share such a key are within two bits, so a link to the smallest is enough: the
-work is linear in the members, with no link lost from any component.
+`MOST_PAIRED` fingerprints all are compared. In larger ones members meet halfway: where the
+halves are equal, each takes the other half as it is and with every bit flipped, and two
+within two bits share one of these; where a bit is wiped, the rarer value's side takes the
+flips and the other side stays as it is. All that share such a value are within two bits,
+so a link to the smallest is enough: the work is linear in the members, with no link lost
+from any component.
 
 Defined results: null or blank text has fingerprint zero and links like any other; texts of
 fewer words than a shingle are one shingle; null ids are rows but never name a component
@@ -71,28 +75,27 @@ def links(fps: DataFrame, most_paired: int = MOST_PAIRED) -> DataFrame:
     """fps(fp), distinct -> (a, b): links that join exactly the fingerprints of each component."""
     # at = -1: the half as it is; at = 0..31: that bit of it wiped
     v = fps.select("fp", F.explode(F.sequence(F.lit(0), F.lit(1))).alias("s")).select("fp", "s", _half(F.col("fp"), F.col("s")).alias("half"))
-    v = v.select("fp", "s", "half", F.explode(F.sequence(F.lit(-1), F.lit(31))).alias("at"))
+    v = v.select("fp", "s", "half", F.explode(F.when(F.col("s") == 0, F.sequence(F.lit(-1), F.lit(31))).otherwise(F.array(F.lit(-1)))).alias("at"))
     v = v.withColumn("bit", F.when(F.col("at") >= 0, F.expr("shiftrightunsigned(half, greatest(at, 0)) & 1L")).otherwise(F.lit(0)))
     key = F.expr("(half - shiftleft(bit, greatest(at, 0))) + shiftleft(cast((at + 1) * 2 + s as bigint), 32)")
     v = v.select("fp", "bit", key.alias("key"))
-    seen = v.groupBy("key").agg(F.count("*").alias("n"), F.min("fp").alias("lo"), F.max("fp").alias("hi"), F.min("bit").alias("b0"), F.max("bit").alias("b1"))
+    seen = v.groupBy("key").agg(F.count("*").alias("n"), F.min("fp").alias("lo"), F.max("fp").alias("hi"), F.sum("bit").alias("ones"))
     exact = F.shiftright("key", 33) == 0
-    seen = written(seen.where((F.col("n") > 1) & (exact | (F.col("b0") < F.col("b1")))).select("key", "n", "lo", "hi"), "simhash-keys")
+    seen = written(seen.where((F.col("n") > 1) & (exact | F.col("ones").between(1, F.col("n") - 1))).select("key", "n", "ones", "lo", "hi"), "simhash-keys")
     near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= 2
     twos = seen.where("n = 2").select(F.col("lo").alias("a"), F.col("hi").alias("b"))
-    many = written(v.join(seen.where("n > 2").select("key", "n"), "key"), "simhash-members")
+    many = written(v.join(seen.where("n > 2").select("key", "n", "ones"), "key"), "simhash-members")
     some = many.where(F.col("n") <= most_paired)
     left, right = some.select("key", F.col("bit").alias("ba"), F.col("fp").alias("a")), some.select("key", F.col("bit").alias("bb"), F.col("fp").alias("b"))
     pairs = left.join(right, "key").where((F.col("a") < F.col("b")) & (exact | (F.col("ba") != F.col("bb")))).select("a", "b")
-    # large keys: wipe bits of the other half as well; what is equal then is linked
-    big = many.where(F.col("n") > most_paired).withColumn("tag", F.shiftright("key", 32)).withColumn("s", (F.col("tag") % 2).cast("int"))
-    other = _half(F.col("fp"), 1 - F.col("s"))
-    one = F.expr("sequence(0, 31)")
-    big = big.withColumn("other", other).withColumn("i", F.explode(one)).withColumn("j", F.explode(F.when(F.col("tag") < 2, F.sequence(F.col("i"), F.lit(31))).otherwise(F.array("i"))))
-    wiped = F.expr("other & ~(shiftleft(1L, i) | shiftleft(1L, j))")
-    big = big.select("fp", "key", (F.col("i") * 32 + F.col("j")).alias("ij"), wiped.alias("rest"))
-    low = big.groupBy("key", "ij", "rest").agg(F.min("fp").alias("b"), F.max("fp").alias("top")).where("b < top").drop("top")
-    stars = big.join(low, ["key", "ij", "rest"]).where("fp <> b").select(F.col("fp").alias("a"), "b").distinct()
+    # large keys: members meet at other halves one flip away; what is equal then is linked
+    rarer = F.col("bit") == (2 * F.col("ones") <= F.col("n")).cast("long")
+    flips = F.when(exact, F.sequence(F.lit(-1), F.lit(31))).when(rarer, F.sequence(F.lit(0), F.lit(31))).otherwise(F.array(F.lit(-1)))
+    other = _half(F.col("fp"), 1 - F.shiftright("key", 32) % 2)
+    big = many.where(F.col("n") > most_paired).withColumn("other", other).withColumn("i", F.explode(flips))
+    big = big.select("fp", "key", F.expr("if(i < 0, other, other ^ shiftleft(1L, greatest(i, 0)))").alias("rest"))
+    low = big.groupBy("key", "rest").agg(F.min("fp").alias("b"), F.max("fp").alias("top")).where("b < top").drop("top")
+    stars = big.join(low, ["key", "rest"]).where("fp <> b").select(F.col("fp").alias("a"), "b").distinct()
     return twos.unionByName(pairs).where(near).unionByName(stars)
 
 
