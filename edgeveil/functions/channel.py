@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from fractions import Fraction
 from math import comb, exp, factorial, log2
 
@@ -35,10 +35,11 @@ class Channel:
 
 @dataclass(frozen=True)
 class Budget:
-    """Total budget and its shares for degrees, noisy graph and reports."""
+    """Total budget and its shares for degrees, noisy graph and reports; the last share is split evenly over `reports` reports of a vertex."""
 
     eps: float = 1.0
     shares: tuple[float, float, float] = (0.05, 0.60, 0.35)
+    reports: int = 1
 
     def __post_init__(self):
         if not self.eps > 0 or min(self.shares) <= 0 or abs(sum(self.shares) - 1) > 1e-9:
@@ -46,7 +47,12 @@ class Budget:
 
     @property
     def parts(self) -> tuple[float, float, float]:
-        return tuple(self.eps * s for s in self.shares)
+        degree, graph, report = (self.eps * s for s in self.shares)
+        return degree, graph, report / self.reports
+
+    def strict(self, n1: int, p: int) -> Budget:
+        """The budget under which all reports of a vertex together cost the last share: one on its degree and one on each set of at most p - 1 others."""
+        return replace(self, reports=sum(comb(n1 - 1, k) for k in range(p)))
 
 
 def transition_matrix(p: int, q: int, flip: float) -> list[list[float]]:

@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 
 from edgeveil.functions.channel import Budget, Channel, choose, choose_moment, last_entry, transition_matrix
 from edgeveil.functions.noise import Noise
+from edgeveil.operators.sampling import sample_tuples
 from edgeveil.sources.graphs import BipartiteGraph, released
 
 
@@ -51,13 +52,16 @@ def noisy_degrees(g: BipartiteGraph, eps0: float, noise: Noise) -> DataFrame:
     return d.select("u", (F.col("count") + noise.laplace(1 / eps0, "degree", F.col("u"))).alias("d"))
 
 
-def tuple_sums(blocks: DataFrame, p: int, sums: dict[str, Column]) -> DataFrame:
-    """x1 < .. < xp and, summed over words, bit_count of each expression; columns of vertex i are t_i, a1_i, a2_i."""
+def tuple_sums(blocks: DataFrame, p: int, sums: dict[str, Column], tuples: DataFrame | None = None) -> DataFrame:
+    """x1 < .. < xp and, summed over words, bit_count of each expression; columns of vertex i are t_i, a1_i, a2_i. All tuples, or those given."""
     held = [c for c in blocks.columns if c not in ("u", "blk")]
     out = None
     for i in range(1, p + 1):
         one = blocks.select("blk", F.col("u").alias(f"x{i}"), *[F.col(c).alias(f"{c}_{i}") for c in held])
-        out = one if out is None else out.join(one, "blk").where(F.col(f"x{i - 1}") < F.col(f"x{i}"))
+        if tuples is not None:
+            out = tuples.join(one, "x1") if out is None else out.join(one, [f"x{i}", "blk"])
+        else:
+            out = one if out is None else out.join(one, "blk").where(F.col(f"x{i - 1}") < F.col(f"x{i}"))
     return out.groupBy(*[f"x{i}" for i in range(1, p + 1)]).agg(*[F.sum(F.bit_count(e).cast("long")).alias(n) for n, e in sums.items()])
 
 
@@ -126,7 +130,7 @@ def plugin_expectation(histogram: list[int], p: int, q: int, eps: float) -> floa
     return sum(h * row[-1] for h, row in zip(histogram, transition_matrix(p, q, Channel(eps).flip), strict=True))
 
 
-def reports(g: BipartiteGraph, p: int, budget: Budget, noise: Noise, copies: int = 1, scale_exponent: str = "proper") -> DataFrame:
+def reports(g: BipartiteGraph, p: int, budget: Budget, noise: Noise, copies: int = 1, scale_exponent: str = "proper", tuples: DataFrame | None = None) -> DataFrame:
     """One row per tuple: r_<c>_<Y> is vertex c's report on its common neighbours with the vertices Y, d_<c> its noisy degree."""
     e0, e1, e2 = budget.parts
     gamma = Channel(e1).gamma
@@ -134,7 +138,7 @@ def reports(g: BipartiteGraph, p: int, budget: Budget, noise: Noise, copies: int
     name = lambda c, y, z=(): f"n_{c}_{''.join(map(str, y))}_{''.join(map(str, z))}"
     rest = lambda c: [y for k in range(p) for y in combinations([j for j in places if j != c], k)]
     sums = {name(c, y, z): _all_of([f"t_{c}", *[f"a{k}_{j}" for j, k in zip(y, z, strict=True)]]) for c in places for y in rest(c) for z in product(range(1, copies + 1), repeat=len(y))}
-    t = tuple_sums(released(randomize(g, e1, noise, copies), "noisy"), p, sums)
+    t = tuple_sums(released(randomize(g, e1, noise, copies), "noisy"), p, sums, tuples)
     degrees = released(noisy_degrees(g, e0, noise), "degrees")
     for c in places:
         t = t.join(degrees.select(F.col("u").alias(f"x{c}"), F.col("d").alias(f"d_{c}")), f"x{c}")
@@ -186,17 +190,39 @@ def tuple_estimates(r: DataFrame, p: int, budget: Budget, method: str, copies: i
     return r.select(*[f"x{c}" for c in places], (sum(f.values(), F.lit(0.0)) / p).alias("f"), (total / p**2).alias("s2"))
 
 
-def _estimate(tuples: DataFrame, q: int, moments: str) -> DataFrame:
-    return tuples.agg(F.coalesce(F.sum(choose_moment(F.col("f"), F.col("s2"), q, moments)), F.lit(0.0)).alias("estimate"))
+def third_cumulant(r: DataFrame, budget: Budget, method: str, copies: int = 1) -> DataFrame:
+    """x1, x2 and k3, the estimated third cumulant of a pair's f: a cell's skew times (degree - 2 common neighbours)."""
+    theta = Channel(budget.parts[1]).theta / copies**2
+    one, two = (theta * (F.col(f"d_{c}") - 2 * F.col(f"r_{c}_{o}")) for c, o in ((1, 2), (2, 1)))
+    return r.select("x1", "x2", (one if method == "single" else (one + two) / 8).alias("k3"))
+
+
+def _estimate(g, p, q, budget: Budget, noise: Noise, method: str, copies: int, moments: str, tau: int | None, cumulant_fix: bool, scale_exponent: str = "proper", **options) -> DataFrame:
+    if cumulant_fix and (p, q) != (2, 3):
+        raise ValueError("the third cumulant is known for p = 2 and q = 3 only")
+    all_of = comb(g.n1, p)
+    sampled = tau is not None and tau < all_of
+    tuples = released(sample_tuples(g.edges.sparkSession, g.n1, p, tau, noise), "tuples") if sampled else None
+    r = reports(g, p, budget, noise, copies, scale_exponent, tuples)
+    value = choose_moment(F.col("f"), F.col("s2"), q, moments)
+    if cumulant_fix:
+        r = released(r, "reports")
+        t = tuple_estimates(r, p, budget, method, copies, **options).join(third_cumulant(r, budget, method, copies), ["x1", "x2"])
+        value = value - F.col("k3") / 6
+    else:
+        t = tuple_estimates(r, p, budget, method, copies, **options)
+    return t.agg((F.coalesce(F.sum(value), F.lit(0.0)) * (all_of / tau if sampled else 1.0)).alias("estimate"))
 
 
-def single_centre(g, p, q, budget: Budget, noise: Noise, centre: str | None = None, copies: int = 1, moments: str = "hermite", scale_exponent: str = "proper") -> DataFrame:
-    r = reports(g, p, budget, noise, copies, scale_exponent)
-    return _estimate(tuple_estimates(r, p, budget, "single", copies, centre), q, moments)
+def single_centre(g, p, q, budget: Budget, noise: Noise, centre: str | None = None, copies: int = 1, moments: str = "hermite", scale_exponent: str = "proper", tau: int | None = None, cumulant_fix: bool = False) -> DataFrame:
+    """tau: so many sampled tuples instead of all. cumulant_fix: takes the skew of the reports off at p = 2, q = 3, with the lowest id as centre."""
+    if cumulant_fix and centre not in (None, "lowest_id"):
+        raise ValueError("the fix needs a centre that the noisy degrees do not choose")
+    return _estimate(g, p, q, budget, noise, "single", copies, moments, tau, cumulant_fix, scale_exponent, centre=centre)
 
 
-def all_centre(g, p, q, budget: Budget, noise: Noise, copies: int = 1, moments: str = "hermite", covariance: bool = True) -> DataFrame:
-    return _estimate(tuple_estimates(reports(g, p, budget, noise, copies), p, budget, "average", copies, covariance=covariance), q, moments)
+def all_centre(g, p, q, budget: Budget, noise: Noise, copies: int = 1, moments: str = "hermite", covariance: bool = True, tau: int | None = None, cumulant_fix: bool = False) -> DataFrame:
+    return _estimate(g, p, q, budget, noise, "average", copies, moments, tau, cumulant_fix, covariance=covariance)
 
 
 def all_centre_dual(g, p, q, budget: Budget, noise: Noise, **options) -> DataFrame:
