@@ -7,9 +7,12 @@ matrix and its transpose, pass by pass, with partial products summed over the cl
 orthonormalised on the driver (terms x rank, of fixed size). The pass runs over the items
 and at most `fit_passages` passages, those of the smallest seeded hash.
 
-Every passage of every document is then compared with every item, in blocks: the cosine of
-the latent parts, over the whole lengths of the vectors, must reach `least_cosine`.
-Candidates are checked word by word: the longest common subsequence of item and passage
+Every passage of every document is then compared with every item, in blocks. A pair is a
+candidate when the cosine of the latent parts, over the whole lengths of the vectors, reaches
+`least_cosine`, or by its words (`Index`): a text that holds a share of an item's words in order holds
+one of the item's rarest words, as many of them as make the rest too few. The second way
+leaves out no pair that the check below accepts, however large the benchmark is beside the
+rank of the space. Candidates are checked word by word: the longest common subsequence of item and passage
 must hold `least_lcs` of the shorter one's words (an item longer than a passage is held
 against the passage, but one of under a stride counts as a stride), or the item's answer, its last `answer_words` words, must stand in
 the passage along with `answer_lcs` of it.
@@ -22,6 +25,7 @@ give a row; an empty table gives an empty table; other columns are not read.
 
 from __future__ import annotations
 
+import math
 import re
 import zlib
 from collections import Counter
@@ -144,6 +148,50 @@ def verdict(item: list[str], passage: list[str], least_lcs: float = LEAST_LCS) -
     return share, share >= ANSWER_LCS and answer in " " + " ".join(passage) + " "
 
 
+class Index:
+    """Items by their rarest words: every (passage, item) that `verdict` can accept is among `candidates`."""
+
+    def __init__(self, items: list[list[str]], idf: np.ndarray, least_lcs: float = LEAST_LCS):
+        terms = Terms()
+        self.sizes, self.need, self.counts = [], [], []
+        self.post: dict[str, list[tuple[int, bool]]] = {}
+        for i, item in enumerate(items):
+            rare = sorted(item, key=lambda w: (-idf[terms[w]], w))
+            n, short = len(item), min(len(item), STRIDE)
+            first = lambda m, n=n: n - math.ceil(least_lcs * m - 1e-9) + 1
+            answer = min(item[-ANSWER_WORDS:], key=lambda w: (-idf[terms[w]], w))
+            always = {*rare[: first(n)], answer}
+            # only passages shorter than the item can do with fewer of its words
+            for w in always | set(rare[: first(short)]):
+                self.post.setdefault(w, []).append((i, w in always))
+            self.sizes.append(n)
+            self.need.append(math.ceil(min(least_lcs, ANSWER_LCS) * short - 1e-9))
+            self.counts.append(Counter(item))
+
+    def candidates(self, words: list[str]) -> set[tuple[int, int]]:
+        """(start of a passage, item) of a document's words."""
+        out, post = set(), self.post
+        hits: dict[int, list[int]] = {}
+        starts = windows(len(words))
+        for at, w in enumerate(words):
+            if w in post:
+                for i, always in post[w]:
+                    if always or at >= starts[-1]:
+                        hits.setdefault(i, []).append(at)
+        for i, places in hits.items():
+            n, count = self.sizes[i], self.counts[i]
+            reach, done = WINDOW + 2 * n, -1
+            for at in places:
+                if at <= done:
+                    continue
+                done = at + n  # one look covers the places close behind
+                near = Counter(w for w in words[max(0, at - reach) : done + reach] if w in count)
+                if sum(min(c, count[w]) for w, c in near.items()) >= self.need[i]:
+                    low = max(0, -(-(at - WINDOW - n + 1) // STRIDE) * STRIDE)
+                    out.update((a, i) for a in range(low, min(starts[-1], done + n) + 1, STRIDE))
+        return out
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LEAST_COSINE, least_lcs: float = LEAST_LCS, fit_passages: int = FIT_PASSAGES) -> DataFrame:
     """docs(doc_id, text), benchmark(item_id, text) -> doc_id, rid, item_id, cosine, lcs: items found, best passage each.
 
@@ -168,29 +216,34 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LE
     items = spark.createDataFrame([(" ".join(w),) for w in words], "text string")
     basis = fit_basis(spark, written(chosen.select(piece).unionByName(items), "fit"), idf)
     terms = Terms()
-    held = spark.sparkContext.broadcast((ids, words, idf, basis, project([[terms[w] for w in x] for x in words], idf, basis)))
+    held = spark.sparkContext.broadcast((ids, words, idf, basis, project([[terms[w] for w in x] for x in words], idf, basis), Index(words, idf, least_lcs)))
 
     def search(batches):
-        ids, words, idf, basis, against = held.value
+        ids, words, idf, basis, against, index = held.value
         terms = Terms()
         for b in batches:
             out: dict[tuple, tuple] = {}
-            owner, passages = [], []
+            owner, passages, by_word = [], [], set()
 
-            def block(out=out, owner=owner, passages=passages):
+            def block(out=out, owner=owner, passages=passages, by_word=by_word):
                 cosine = project([[terms[w] for w in p] for p in passages], idf, basis) @ against.T
-                for p, i in zip(*np.nonzero(cosine >= least_cosine)):
+                for p, i in by_word.union(zip(*(x.tolist() for x in np.nonzero(cosine >= least_cosine)))):
                     share, found = verdict(words[i], passages[p], least_lcs)
                     if found:
                         key = (*owner[p], ids[i])
                         out[key] = max(out.get(key, (0.0, 0.0)), (share, float(cosine[p, i])))
                 owner.clear()
                 passages.clear()
+                by_word.clear()
 
             if words:
                 for doc, rid, text in zip(*(c.to_pylist() for c in b.columns)):
                     w = tokens(text)
+                    found: dict[int, list[int]] = {}
+                    for a, i in index.candidates(w) if w else ():
+                        found.setdefault(a, []).append(i)
                     for a in windows(len(w)) if w else ():
+                        by_word.update((len(passages), i) for i in found.get(a, ()))
                         owner.append((doc, rid))
                         passages.append(w[a : a + WINDOW])
                         if len(passages) >= BLOCK:
