@@ -14,7 +14,8 @@ one of the item's rarest words, as many of them as make the rest too few. The se
 leaves out no pair that the check below accepts, however large the benchmark is beside the
 rank of the space. Candidates are checked word by word: the longest common subsequence of item and passage
 must hold `least_lcs` of the shorter one's words (an item longer than a passage is held
-against the passage, but one of under a stride counts as a stride), or the item's answer, its last `answer_words` words, must stand in
+against the passage, but one of under a stride counts as a stride), in the passage or in the
+passage with as many words as the item has from its neighbours on both sides, or the item's answer, its last `answer_words` words, must stand in
 the passage along with `answer_lcs` of it.
 
 The benchmark is held by every task; more than `MOST_ITEM_BYTES` of it is refused, to be
@@ -148,8 +149,13 @@ def verdict(item: list[str], passage: list[str], least_lcs: float = LEAST_LCS) -
     return share, share >= ANSWER_LCS and answer in " " + " ".join(passage) + " "
 
 
+def widened(words: list[str], a: int, n: int) -> list[str]:
+    """The passage at a and n words on both sides: spans of up to 2 n + STRIDE words lie whole in one of these."""
+    return words[max(0, a - n) : a + WINDOW + n]
+
+
 class Index:
-    """Items by their rarest words: every (passage, item) that `verdict` can accept is among `candidates`."""
+    """Items by their rarest words: every (passage, item) that `verdict` can accept, as it is or widened, is among `candidates`."""
 
     def __init__(self, items: list[list[str]], idf: np.ndarray, least_lcs: float = LEAST_LCS):
         terms = Terms()
@@ -223,17 +229,20 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LE
         terms = Terms()
         for b in batches:
             out: dict[tuple, tuple] = {}
-            owner, passages, by_word = [], [], set()
+            owner, passages, places, by_word = [], [], [], set()
 
-            def block(out=out, owner=owner, passages=passages, by_word=by_word):
+            def block(out=out, owner=owner, passages=passages, places=places, by_word=by_word):
                 cosine = project([[terms[w] for w in p] for p in passages], idf, basis) @ against.T
                 for p, i in by_word.union(zip(*(x.tolist() for x in np.nonzero(cosine >= least_cosine)))):
                     share, found = verdict(words[i], passages[p], least_lcs)
+                    if not found and (p, i) in by_word:
+                        share, found = verdict(words[i], widened(*places[p], len(words[i])), least_lcs)
                     if found:
                         key = (*owner[p], ids[i])
                         out[key] = max(out.get(key, (0.0, 0.0)), (share, float(cosine[p, i])))
                 owner.clear()
                 passages.clear()
+                places.clear()
                 by_word.clear()
 
             if words:
@@ -246,6 +255,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LE
                         by_word.update((len(passages), i) for i in found.get(a, ()))
                         owner.append((doc, rid))
                         passages.append(w[a : a + WINDOW])
+                        places.append((w, a))
                         if len(passages) >= BLOCK:
                             block()
                 block()

@@ -25,7 +25,7 @@ def test_index_leaves_out_nothing_the_word_check_accepts():
         found = index.candidates(text)
         for a in decontam.windows(len(text)):
             for i, other in enumerate(items):
-                if decontam.verdict(other, text[a : a + decontam.WINDOW])[1]:
+                if decontam.verdict(other, text[a : a + decontam.WINDOW])[1] or decontam.verdict(other, decontam.widened(text, a, len(other)))[1]:
                     accepted += 1
                     assert (a, i) in found
     assert accepted > 100
@@ -38,3 +38,12 @@ def test_more_items_than_the_rank(spark):
     bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string")
     got = {(r["doc_id"], r["item_id"]) for r in decontam.contaminated(docs, bench).collect()}
     assert {(i, i) for i in range(500)} <= got
+
+
+def test_paraphrase_is_found_wherever_it_stands(spark):
+    item = [f"i{n}" for n in range(64)]
+    body = [f"z{n}" if n % 10 in (1, 4, 8) else w for n, w in enumerate(item)]  # 70% of the words stay
+    docs = [(at, " ".join([f"a{n}" for n in range(at)] + body + [f"b{n}" for n in range(100)])) for at in range(0, 64, 8)]
+    docs = spark.createDataFrame(docs, "doc_id long, text string")
+    bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
+    assert {r["doc_id"] for r in decontam.contaminated(docs, bench).collect()} == set(range(0, 64, 8))
