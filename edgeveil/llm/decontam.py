@@ -5,7 +5,8 @@ TF-IDF vectors over hashed terms, with document frequencies counted over all doc
 randomised SVD gives the latent space: a seeded random block is multiplied by the passage
 matrix and its transpose, pass by pass, with partial products summed over the cluster, and
 orthonormalised on the driver (terms x rank, of fixed size). The pass runs over the items
-and at most `fit_passages` passages, those of the smallest seeded hash.
+and at most `fit_passages` passages, those of the smallest seeded hash among all passages
+of all documents; the bound does not grow with the corpus.
 
 Every passage of every document is then compared with every item, in blocks. A pair is a
 candidate when the cosine of the latent parts, over the whole lengths of the vectors, reaches
@@ -26,6 +27,7 @@ give a row; an empty table gives an empty table; other columns are not read.
 
 from __future__ import annotations
 
+import heapq
 import math
 import re
 import zlib
@@ -34,12 +36,13 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from edgeveil.llm.common import table, written
 
-TERMS, RANK, PASSES, FIT_PASSAGES, SEED = 1 << 13, 256, 3, 256, 5
+TERMS, RANK, PASSES, FIT_PASSAGES, SEED = 1 << 13, 256, 3, 2048, 5
 WINDOW, STRIDE = 64, 32
 LEAST_COSINE, LEAST_LCS, ANSWER_LCS, ANSWER_WORDS, LEAST_WORDS = 0.2, 0.6, 0.4, 8, 8
 MOST_ITEM_BYTES = 64 << 20
@@ -103,6 +106,28 @@ def project(passages: list[list[int]], idf: np.ndarray, basis: np.ndarray) -> np
     return np.add.reduceat(basis[at] * w.astype(np.float32)[:, None], start, axis=0)
 
 
+def fit_sample(docs: DataFrame, most: int = FIT_PASSAGES) -> DataFrame:
+    """docs(doc_id, text) -> (text): of all passages of all documents, those with the smallest seeded hash."""
+
+    def smallest(batches):
+        kept: list[tuple[int, str]] = []
+        for b in batches:
+            for doc, text in zip(*(c.to_pylist() for c in b.columns)):
+                w = tokens(text)
+                for a in windows(len(w)) if w else ():
+                    # of the words' ends, too, so that rows of the same id differ
+                    name = f"{doc} {a} {w[a]} {w[min(a + WINDOW, len(w)) - 1]}".encode("utf-8", "surrogatepass")
+                    h = xxhash.xxh64_intdigest(name, SEED) >> 1
+                    if len(kept) < most:
+                        heapq.heappush(kept, (-h, " ".join(w[a : a + WINDOW])))
+                    elif -h > kept[0][0]:
+                        heapq.heapreplace(kept, (-h, " ".join(w[a : a + WINDOW])))
+        yield pa.RecordBatch.from_arrays([pa.array([-h for h, _ in kept], pa.int64()), pa.array([t for _, t in kept], pa.string())], names=["hash", "text"])
+
+    found = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(smallest, "hash long, text string")
+    return found.orderBy("hash", "text").limit(most).select("text")
+
+
 def fit_basis(spark: SparkSession, passages: DataFrame, idf: np.ndarray, rank: int = RANK, passes: int = PASSES) -> np.ndarray:
     """passages(text) -> orthonormal terms x rank: randomised range finder on the transpose, with power passes."""
     basis = np.random.default_rng(SEED).standard_normal((TERMS, rank)).astype(np.float32)
@@ -217,10 +242,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LE
                     ids.append(i)
                     words.append(w[a : a + WINDOW])
     idf = idf_of(docs)
-    chosen = docs.where("text is not null").orderBy(F.xxhash64(F.lit(SEED), "doc_id")).limit(fit_passages)
-    piece = F.array_join(F.slice(F.split("text", r"\s+"), 1, WINDOW), " ").alias("text")
     items = spark.createDataFrame([(" ".join(w),) for w in words], "text string")
-    basis = fit_basis(spark, written(chosen.select(piece).unionByName(items), "fit"), idf)
+    basis = fit_basis(spark, written(fit_sample(docs, fit_passages).unionByName(items), "fit"), idf)
     terms = Terms()
     held = spark.sparkContext.broadcast((ids, words, idf, basis, project([[terms[w] for w in x] for x in words], idf, basis), Index(words, idf, least_lcs)))
 

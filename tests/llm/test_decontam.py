@@ -47,3 +47,10 @@ def test_paraphrase_is_found_wherever_it_stands(spark):
     docs = spark.createDataFrame(docs, "doc_id long, text string")
     bench = spark.createDataFrame([(1, " ".join(item))], "item_id long, text string")
     assert {r["doc_id"] for r in decontam.contaminated(docs, bench).collect()} == set(range(0, 64, 8))
+
+
+def test_fit_passages_come_from_anywhere_in_a_document(spark):
+    docs = spark.createDataFrame([(i, " ".join(f"p{n}" for n in range(640))) for i in range(20)] + [(None, None), (99, " ")], "doc_id long, text string")
+    got = [r["text"].split() for r in decontam.fit_sample(docs, 30).collect()]
+    assert len(got) == 30 and all(len(w) == decontam.WINDOW for w in got)
+    assert len({w[0] for w in got}) > 5 and any(w[0] != "p0" for w in got)
