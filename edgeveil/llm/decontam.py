@@ -184,7 +184,7 @@ class Index:
 
     def __init__(self, items: list[list[str]], idf: np.ndarray, least_lcs: float = LEAST_LCS):
         terms = Terms()
-        self.sizes, self.need, self.counts = [], [], []
+        self.sizes, self.need, self.counts, self.answers, self.items = [], [], [], [], []
         self.post: dict[str, list[tuple[int, bool]]] = {}
         for i, item in enumerate(items):
             rare = sorted(item, key=lambda w: (-idf[terms[w]], w))
@@ -196,7 +196,9 @@ class Index:
             for w in always | set(rare[: first(short)]):
                 self.post.setdefault(w, []).append((i, w in always))
             self.sizes.append(n)
-            self.need.append(math.ceil(min(least_lcs, ANSWER_LCS) * short - 1e-9))
+            self.need.append(math.ceil(least_lcs * short - 1e-9))
+            self.answers.append(set(item[-ANSWER_WORDS:]))
+            self.items.append(item)
             self.counts.append(Counter(item))
 
     def candidates(self, words: list[str]) -> set[tuple[int, int]]:
@@ -216,8 +218,9 @@ class Index:
                 if at <= done:
                     continue
                 done = at + n  # one look covers the places close behind
-                near = Counter(w for w in words[max(0, at - reach) : done + reach] if w in count)
-                if sum(min(c, count[w]) for w, c in near.items()) >= self.need[i]:
+                # no other word can be in the subsequence of any passage about here
+                near = [w for w in words[max(0, at - reach) : done + reach] if w in count]
+                if (len(near) >= self.need[i] and lcs(self.items[i], near) >= self.need[i]) or self.answers[i].issubset(near):
                     low = max(0, -(-(at - WINDOW - n + 1) // STRIDE) * STRIDE)
                     out.update((a, i) for a in range(low, min(starts[-1], done + n) + 1, STRIDE))
         return out
