@@ -205,7 +205,7 @@ class Index:
         """(start of a passage, item) of a document's words."""
         out, post = set(), self.post
         hits: dict[int, list[int]] = {}
-        starts = windows(len(words))
+        starts, there = windows(len(words)), set(words)
         for at, w in enumerate(words):
             if w in post:
                 for i, always in post[w]:
@@ -213,6 +213,8 @@ class Index:
                         hits.setdefault(i, []).append(at)
         for i, places in hits.items():
             n, count = self.sizes[i], self.counts[i]
+            if sum(c for w, c in count.items() if w in there) < self.need[i] and not self.answers[i] <= there:
+                continue
             reach, done = WINDOW + 2 * n, -1
             for at in places:
                 if at <= done:
