@@ -1,12 +1,15 @@
 """License scan by diagonal voting.
 
 Every k-gram of words of every text is joined to the places where it occurs in a small
-set of notice templates (a handful of fixed texts, so that side is broadcast). A match at
-word i of the text and word j of a template votes for the offset diagonal i - j; votes
-are added up per text, template and diagonal, diagonals at most `drift` apart are merged
-(an inserted or dropped word moves a notice to the next diagonal), and a merged span is
-accepted when enough of the template's k-grams voted in it. The verification then counts the
-template words that really stand inside the span, each as often as the template has it.
+set of notice templates (fixed texts, so that side is broadcast). A match at word i of the
+text and word j of a template votes for the offset diagonal i - j. A match takes along the
+words that follow it, so that no text is shuffled. Votes are added up per text, template and
+diagonal, and neighbouring diagonals (inserted or dropped words move a notice to the next
+one) are merged where no more than half a template's length lies between them. A merged
+span is verified in order: the longest common subsequence of its words and the template's,
+one bit of a long per template word, must hold enough of the template. Templates of over
+62 words are voted on and verified in parts of at most that length, so the CONTEXT words
+that a match takes along fill every such gap.
 
 Base phrases are counted wherever their words stand consecutively.
 
@@ -26,24 +29,36 @@ from edgeveil.llm.common import table
 
 #: Phrases and the labels they give.
 PHRASES = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
-#: Openings of public license notices and the usual one-line statements, by label.
+#: Public license notices and the usual one-line statements, by label.
 TEMPLATES = (
-    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software"),
+    ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
     ("apache-2.0", "licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at http www apache org licenses license 2 0"),
-    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer"),
+    ("apache-2.0", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied see the license for the specific language governing permissions and limitations under the license"),
+    ("bsd", "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met"),
+    ("bsd", "redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution"),
+    ("bsd-3-clause", "neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
     ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
-    ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation"),
+    ("gpl", "this program is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose see the gnu general public license for more details"),
+    ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 2 1 of the license or at your option any later version"),
+    ("agpl", "you should have received a copy of the gnu affero general public license along with this program"),
     ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at http mozilla org mpl 2 0"),
+    ("epl-2.0", "this program and the accompanying materials are made available under the terms of the eclipse public license 2 0"),
     ("cc-by", "this work is licensed under a creative commons attribution 4 0 international license"),
+    ("cc-by", "this work is licensed under the creative commons attribution 4 0 international license to view a copy of this license visit http creativecommons org licenses by 4 0"),
     ("cc-by-sa", "this work is licensed under a creative commons attribution sharealike 4 0 international license"),
+    ("cc0", "to the extent possible under law the author has waived all copyright and related or neighboring rights to this work"),
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
+    ("unlicense", "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software"),
+    ("zlib", "this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software"),
     ("mit", "released under the mit license"),
+    ("mit", "this project is licensed under the terms of the mit license"),
     ("apache-2.0", "licensed under the apache license version 2 0"),
     ("gpl", "licensed under the gnu general public license version 3"),
     ("cc-by-nc", "licensed under cc by nc 4 0"),
     ("cc-by-nc", "licensed under a creative commons attribution noncommercial 4 0 international license"),
 )
-K, DRIFT, LEAST_SHARE = 4, 3, 0.7
+K, LEAST_SHARE, PART, CONTEXT = 4, 0.7, 62, 32
 SPLIT = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -55,11 +70,18 @@ def ascii_lower(text: Column) -> Column:
 
 
 def template_grams(spark: SparkSession, templates: Sequence[tuple[str, str]] = TEMPLATES, k: int = K) -> DataFrame:
-    rows = [(n, label, text) for n, (label, text) in enumerate(templates)]
+    """template, label, n (its words), bits (word -> the bits of its places), j, gram: one row per k-gram."""
+    rows = []
+    for label, text in templates:
+        words = text.split(" ")
+        cuts = -(-len(words) // PART)  # parts of even length
+        for i in range(cuts):
+            rows.append((len(rows), label, " ".join(words[i * len(words) // cuts : (i + 1) * len(words) // cuts])))
     t = spark.createDataFrame(rows, "template int, label string, body string").withColumn("tw", F.split("body", " "))
-    t = t.withColumn("n_grams", F.size("tw") - (k - 1))
-    t = t.select("template", "label", "tw", "n_grams", F.explode(F.sequence(F.lit(0), F.size("tw") - k)).alias("j"))
-    return t.select("template", "label", "tw", "n_grams", "j", F.xxhash64(*[F.get("tw", F.col("j") + i) for i in range(k)]).alias("gram"))
+    places = lambda w: F.aggregate("tw", F.struct(F.lit(0).cast("long").alias("bits"), F.expr("1L").alias("at")), lambda a, x: F.struct(F.when(x == w, a["bits"].bitwiseOR(a["at"])).otherwise(a["bits"]).alias("bits"), (a["at"] * 2).alias("at")), lambda a: a["bits"])
+    t = t.withColumn("bits", F.map_from_arrays(F.array_distinct("tw"), F.transform(F.array_distinct("tw"), places)))
+    t = t.select("template", "label", "bits", F.size("tw").alias("n"), "tw", F.explode(F.sequence(F.lit(0), F.size("tw") - k)).alias("j"))
+    return t.select("template", "label", "bits", "n", "j", F.xxhash64(*[F.get("tw", F.col("j") + i) for i in range(k)]).alias("gram"))
 
 
 def words_table(docs: DataFrame) -> DataFrame:
@@ -67,29 +89,41 @@ def words_table(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", F.monotonically_increasing_id().alias("rid"), F.filter(F.split(text, SPLIT), lambda w: w != "").alias("words"))
 
 
-def template_spans(words: DataFrame, templates: Sequence[tuple[str, str]] = TEMPLATES, k: int = K, drift: int = DRIFT, least: float = LEAST_SHARE) -> DataFrame:
+def common_words(words: Column, bits: Column, n: Column) -> Column:
+    """Length of the longest common subsequence of words and a template of n <= 62 words given as bits."""
+    full = F.call_function("shiftleft", F.expr("1L"), n) - 1
+
+    def step(row, w):
+        held = row.bitwiseAND(F.coalesce(F.try_element_at(bits, w), F.expr("0L")))
+        return (row + held).bitwiseOR(row - held).bitwiseAND(full)
+
+    return n - F.bit_count(F.aggregate(words, full, step))
+
+
+def template_spans(words: DataFrame, templates: Sequence[tuple[str, str]] = TEMPLATES, k: int = K, least: float = LEAST_SHARE) -> DataFrame:
     """Accepted spans: rid, label, first, last (words of the text), share (of the template's words)."""
     spark = words.sparkSession
     grams = template_grams(spark, templates, k)
     long_enough = words.where(F.size("words") >= k)
-    rolled = long_enough.select("rid", "words", F.explode(F.transform(F.sequence(F.lit(0), F.size("words") - k), lambda i: F.struct(i.alias("i"), F.xxhash64(*[F.get("words", i + x) for x in range(k)]).alias("gram")))).alias("g"))
-    # the words go along as they are only held once a text by the exploding task
-    hit = rolled.select("rid", F.col("g.i").alias("i"), F.col("g.gram").alias("gram")).join(F.broadcast(grams.select("template", "n_grams", "j", "gram")), "gram")
-    votes = hit.groupBy("rid", "template", "n_grams", (F.col("i") - F.col("j")).alias("diagonal")).agg(F.collect_set("j").alias("js"), F.min("i").alias("first"), F.max("i").alias("last"))
-    near = Window.partitionBy("rid", "template").orderBy("diagonal")
-    new = (F.col("diagonal") - F.lag("diagonal").over(near) > drift) | F.lag("diagonal").over(near).isNull()
-    votes = votes.withColumn("run", F.sum(new.cast("int")).over(near))
-    merged = votes.groupBy("rid", "template", "n_grams", "run").agg(F.array_distinct(F.flatten(F.collect_list("js"))).alias("js"), F.min("first").alias("first"), (F.max("last") + k - 1).alias("last"))
-    merged = merged.withColumn("voted", F.size("js") / F.col("n_grams")).where(F.col("voted") >= least / 2)
-    # verify: how many of the template's words, each as often as it has them, stand in the span
-    bodies = grams.select("template", "label", "tw").distinct()
-    held = merged.join(F.broadcast(bodies), "template").join(words.select("rid", "words"), "rid")
-    span = F.slice("words", F.col("first") + 1, F.col("last") - F.col("first") + 1)
-    held = held.withColumn("span", span)
-    times = lambda a, w: F.size(F.filter(a, lambda x: x == w))
-    both = F.aggregate(F.array_distinct("tw"), F.lit(0), lambda a, w: a + F.least(times(F.col("tw"), w), times(F.col("span"), w)))
-    held = held.withColumn("share", both / F.size("tw"))
-    return held.where(F.col("share") >= least).select("rid", "label", "first", "last", F.least("share", "voted").alias("share"))
+    # the words go along only as far as the broadcast join: what leaves it is matches
+    rolled = long_enough.select("rid", "words", F.posexplode(F.transform(F.sequence(F.lit(0), F.size("words") - k), lambda i: F.xxhash64(*[F.get("words", i + x) for x in range(k)]))).alias("i", "gram"))
+    hit = rolled.join(F.broadcast(grams.select("template", "n", "j", "gram")), "gram")
+    hit = hit.select("rid", "template", "n", (F.col("i") - F.col("j")).alias("diagonal"), "i", "j", F.slice("words", F.col("i") + 1, F.lit(k + CONTEXT)).alias("piece"))
+    reach = k + F.ceil(F.col("n") / 2)
+    along = Window.partitionBy("rid", "template", "diagonal").orderBy("i")
+    hit = hit.withColumn("cut", F.sum(F.coalesce((F.col("i") - F.lag("i").over(along) > reach).cast("int"), F.lit(0))).over(along))
+    votes = hit.groupBy("rid", "template", "n", "diagonal", "cut").agg(F.count("*").alias("votes"), F.min("i").alias("i0"), F.max("i").alias("i1"), F.collect_list(F.struct("i", "piece")).alias("hits"))
+    near = Window.partitionBy("rid", "template").orderBy("i0", "diagonal")
+    far = F.col("i0") > F.max("i1").over(near.rowsBetween(Window.unboundedPreceding, -1)) + reach
+    votes = votes.withColumn("run", F.sum(F.coalesce(far.cast("int"), F.lit(0))).over(near))
+    merged = votes.groupBy("rid", "template", "run").agg(F.sum("votes").alias("votes"), F.min("i0").alias("first"), (F.max("i1") + k - 1).alias("last"), F.array_sort(F.flatten(F.collect_list("hits"))).alias("hits"))
+    bodies = grams.select("template", "label", "n", "bits").dropDuplicates(["template"])
+    merged = merged.join(F.broadcast(bodies), "template")
+    # the words of the span: of each match those up to the next one
+    upto = lambda h, x: F.coalesce(F.get("hits", x + 1)["i"] - h["i"], F.lit(k))
+    merged = merged.withColumn("span", F.flatten(F.transform("hits", lambda h, x: F.slice(h["piece"], F.lit(1), upto(h, x)))))
+    merged = merged.withColumn("share", common_words(F.col("span"), F.col("bits"), F.col("n")) / F.col("n"))
+    return merged.where(F.col("share") >= least).select("rid", "label", "first", "last", "share")
 
 
 def _stands(parts: list[str]):

@@ -1,3 +1,4 @@
+import random
 import re
 import zlib
 from collections import Counter
@@ -8,7 +9,7 @@ import pytest
 
 from edgeveil.llm import licenses, mixing, quality, registry, sharding, warc
 
-NOTICE = dict(licenses.TEMPLATES)["bsd"]
+NOTICE = next(t for label, t in licenses.TEMPLATES if label == "bsd")
 TEXTS = [
     None, "", "\n \t", "word", "All  Rights, reserved!", "cc by cc-by CC BY", "under the GENERAL public license. " * 3,
     "Before it stands this. " + NOTICE + " After it stands this.", "one two three. " * 40, "Line one is here.\nLine one is here.\nHome | About | Contact\nno end",
@@ -70,6 +71,42 @@ def test_phrases_against_every_place(spark, docs):
     assert got[7]["labels"] == "bsd" and got[10]["labels"] == ""
 
 
+def _bits_lcs(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        row, old = [0], row
+        for j, y in enumerate(b):
+            row.append(old[j] + 1 if x == y else max(row[-1], old[j + 1]))
+    return row[-1]
+
+
+def test_notices_against_every_span(spark):
+    """A text has a label exactly if some part of a template has enough of its words, in order, in a stretch of the text."""
+    rng = random.Random(3)
+    mit = licenses.TEMPLATES[0][1].split()
+    half = len(mit) // 2
+    noise = lambda n: [f"n{rng.randrange(900)}" for _ in range(n)]
+    texts = {
+        "whole": noise(30) + mit + noise(30), "inserted": noise(9) + mit[:half] + noise(12) + mit[half:], "dropped": [w for w in mit if rng.random() > 0.06],
+        "shuffled": rng.sample(mit, len(mit)), "few": mit[:15], "twice": mit + noise(200) + mit, "none": noise(300),
+    }
+    rows = [(i, " ".join(w)) for i, w in enumerate(texts.values())]
+    got = {r["doc_id"]: r["labels"] for r in licenses.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert [bool(got[i]) for i in range(len(texts))] == [True, True, True, False, False, True, False]
+    assert {x for x in got.values() if x} == {"mit"}
+    words = licenses.words_table(spark.createDataFrame(rows, "doc_id long, text string"))
+    shares = {}
+    for r in licenses.template_spans(words, licenses.TEMPLATES[:1], least=0.0).collect():
+        shares.setdefault(r["rid"], []).append(r)
+    parts = [mit[: len(mit) // 2], mit[len(mit) // 2 :]]
+    texts_of = list(texts.values())
+    place = {r["rid"]: r["doc_id"] for r in words.select("rid", "doc_id").collect()}
+    for rid, spans in shares.items():
+        for s in spans:
+            inside = texts_of[place[rid]][s["first"] : s["last"] + 1]
+            assert any(abs(s["share"] - _bits_lcs(p, inside) / len(p)) < 1e-9 for p in parts)
+
+
 def test_mix_takes_what_is_counted(spark, docs):
     table = spark.read.parquet(f"{docs}/documents.parquet")
     counts = {r["rid"]: r["copies"] for r in mixing.expected_copies(table).collect()}
