@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+import tempfile
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -17,11 +19,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share. Only where the session names none (tests) one is set here."""
+    """The folder all executors share: the session's spark.checkpoint.dir. Only in local mode, where all is one machine, another is set if it names none."""
     jsc = spark.sparkContext._jsc.sc()
     if jsc.getCheckpointDir().isEmpty():
         named = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-        spark.sparkContext.setCheckpointDir(named or "/tmp/checkpoints/edgeveil")
+        if not named and not spark.sparkContext.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        spark.sparkContext.setCheckpointDir(named or f"{tempfile.gettempdir()}/checkpoints/edgeveil")
     return jsc.getCheckpointDir().get()
 
 
@@ -46,6 +50,17 @@ def remove(spark: SparkSession, *frames: DataFrame | str) -> None:
             p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def settle(spark: SparkSession) -> None:
+    """Frees the shuffle files of finished queries: Spark removes them once the driver has collected what refers to them."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def numbered(docs: DataFrame) -> DataFrame:
+    """(rec, rid): every row as a struct, whatever its columns are called, and its place in the read."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("rec"), F.monotonically_increasing_id().alias("rid"))
+
+
 def let(value: Column, body) -> Column:
     """body(value), where value is evaluated once although body names it more than once."""
     return F.element_at(F.transform(F.array(value), body), 1)

@@ -1,17 +1,19 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Texts are cut into overlapping passages of words. Passages and benchmark items become
-TF-IDF vectors over hashed terms, with document frequencies counted over all documents. A
-randomised SVD gives the latent space: a seeded random block is multiplied by the passage
-matrix and its transpose, pass by pass, with partial products summed over the cluster, and
-orthonormalised on the driver (terms x rank, of fixed size). The pass runs over the items
-and at most `fit_passages` passages, those of the smallest seeded hash among all passages
-of all documents; the bound does not grow with the corpus.
-
-Every passage of every document is then compared with every item, in blocks. A pair is a
+TF-IDF vectors over the items' words (other words count for a passage's length alone), with
+document frequencies counted over all documents; words of more than `MOST_SHARE` of the
+documents are stop words of the vectors. A randomised SVD gives the latent space: a seeded
+random block is multiplied by the passage matrix and its transpose, pass by pass, with partial
+products summed over the cluster; a last pass sums the small matrix whose eigenvectors turn
+the basis into singular vectors, and those without a singular value go. The passes run over
+the items and at most `fit_passages` passages, those of the smallest seeded hash among all
+passages of all documents; the bound does not grow with the corpus.
+
+Every passage of every document is then compared with every item. A pair is a
 candidate when the cosine of the latent parts, over the whole lengths of the vectors, reaches
 `least_cosine`, or by its words (`Index`): a text that holds a share of an item's words in order holds
-one of the item's rarest words, as many of them as make the rest too few. The second way
+some of the item's rarest words, as many of them as make the rest too few. The second way
 leaves out no pair that the check below accepts, however large the benchmark is beside the
 rank of the space. Candidates are checked word by word: the longest common subsequence of item and passage
 must hold `least_lcs` of the shorter one's words (an item longer than a passage is held
@@ -19,138 +21,223 @@ against the passage, but one of under a stride counts as a stride), in the passa
 passage with as many words as the item has from its neighbours on both sides, or the item's answer, its last `answer_words` words, must stand in
 the passage along with `answer_lcs` of it.
 
-The benchmark is held by every task; more than `MOST_ITEM_BYTES` of it is refused, to be
-given in parts. Defined results: null or blank texts, and items of fewer than
+Every task holds the items of one part of the benchmark, of `MOST_ITEM_BYTES` at most; a
+larger one is searched part by part. Defined results: null or blank texts, and items of fewer than
 `least_words` words, match nothing; repeated rows are searched alike, repeated items each
 give a row; an empty table gives an empty table; other columns are not read.
 """
 
 from __future__ import annotations
 
-import heapq
 import math
 import re
-import zlib
 from collections import Counter
-from itertools import chain
+from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgeveil.llm.common import table, written
+from edgeveil.llm.common import numbered, remove, table, written
 
-TERMS, RANK, PASSES, FIT_PASSAGES, SEED = 1 << 13, 256, 3, 2048, 5
+TERMS, RANK, PASSES, FIT_PASSAGES, MOST_SHARE, SEED = 1 << 16, 256, 2, 2048, 0.05, 5
 WINDOW, STRIDE = 64, 32
-LEAST_COSINE, LEAST_LCS, ANSWER_LCS, ANSWER_WORDS, LEAST_WORDS = 0.2, 0.6, 0.4, 8, 8
-MOST_ITEM_BYTES = 64 << 20
-BLOCK = 512
-_TOKEN = re.compile(r"[^\W_]+")
+LEAST_COSINE, LEAST_LCS, ANSWER_LCS, ANSWER_WORDS, LEAST_WORDS = 0.15, 0.6, 0.4, 8, 8
+MOST_ITEM_BYTES = 16 << 20
+PIECE = 1 << 18
+_TOKEN, _GAP = re.compile(r"[^\W_]+"), re.compile(r"[\W_]")
+_ODD, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
 
 def tokens(text: str | None) -> list[str]:
     return _TOKEN.findall((text or "").lower())
 
 
-class Terms(dict):
-    """Term number of a word, kept as met (at most 200,000 of them)."""
-
-    def __missing__(self, word: str) -> int:
-        if len(self) > 200_000:
-            self.clear()
-        self[word] = n = zlib.crc32(word.encode("utf-8", "surrogatepass")) % TERMS
-        return n
-
-
 def windows(n: int, window: int = WINDOW, stride: int = STRIDE) -> range:
     return range(0, max(1, n - window + stride), stride)
 
 
-def _document_frequency(batches):
-    terms, df, n = Terms(), np.zeros(TERMS, np.int64), 0
-    for b in batches:
-        for t in b.column(0).to_pylist():
-            df[list({terms[w] for w in tokens(t)})] += 1
-            n += 1
-    yield pa.RecordBatch.from_arrays([pa.array(np.arange(-1, TERMS, dtype=np.int32)), pa.array(np.concatenate([[n], df]))], names=["term", "n"])
-
-
-def idf_of(docs: DataFrame) -> np.ndarray:
-    counts = docs.select("text").mapInArrow(_document_frequency, "term int, n long").groupBy("term").agg(F.sum("n").alias("n")).toPandas()
-    df = np.zeros(TERMS + 1)
-    df[counts["term"].to_numpy() + 1] = counts["n"].to_numpy()
-    return np.log((1 + df[0]) / (1 + df[1:])) + 0.1
-
-
-def sparse(numbers: list[int], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Terms and unit-length TF-IDF weights of a passage."""
-    count = Counter(numbers)
-    at = np.fromiter(count, np.int64, len(count))
-    w = (1 + np.log(np.fromiter(count.values(), float, len(count)))) * idf[at]
-    return at, w / max(1e-12, float(np.sqrt((w * w).sum())))
-
-
-def project(passages: list[list[int]], idf: np.ndarray, basis: np.ndarray) -> np.ndarray:
-    """Latent parts of the unit vectors of non-empty passages."""
-    if not passages:
-        return np.zeros((0, basis.shape[1]), np.float32)
-    long = np.fromiter(map(len, passages), np.int64, len(passages))
-    cell = np.repeat(np.arange(len(passages)), long) * TERMS + np.fromiter(chain.from_iterable(passages), np.int64, long.sum())
-    cell, count = np.unique(cell, return_counts=True)
-    owner, at = np.divmod(cell, TERMS)
-    w = (1 + np.log(count)) * idf[at]
-    start = np.flatnonzero(np.diff(owner, prepend=-1))
-    w /= np.maximum(1e-12, np.sqrt(np.add.reduceat(w * w, start)))[owner]
-    return np.add.reduceat(basis[at] * w.astype(np.float32)[:, None], start, axis=0)
-
-
-def fit_sample(docs: DataFrame, most: int = FIT_PASSAGES) -> DataFrame:
-    """docs(doc_id, text) -> (text): of all passages of all documents, those with the smallest seeded hash."""
-
-    def smallest(batches):
-        kept: list[tuple[int, str]] = []
+@cache
+def _tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Which code points are part of words, and powers of the hash's base up and down."""
+    n = 4 * PIECE
+    up = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(n, _ODD, np.uint64)]))
+    down = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(n, pow(int(_ODD), -1, 1 << 64), np.uint64)]))
+    return np.fromiter((chr(c).isalnum() for c in range(0x110000)), bool, 0x110000), up, down
+
+
+def _mixed(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(32))) * _MIX
+    return h ^ (h >> np.uint64(29))
+
+
+def _cuts(text: str) -> Iterator[str]:
+    """The text in pieces, cut between words (a word longer than a piece is cut inside)."""
+    a = 0
+    while len(text) - a > 2 * PIECE:
+        gap = _GAP.search(text, a + PIECE, a + 2 * PIECE)
+        b = gap.start() if gap else a + 2 * PIECE
+        yield text[a:b]
+        a = b
+    yield text[a:]
+
+
+def token_hashes(texts: list[str | None]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(place of the first text, hashes of all words, words of each text), for a few texts at a time."""
+    held: list[str] = []
+    owner: list[int] = []
+    first = size = 0
+
+    def flush(last: int):
+        inside, up, down = _tables()
+        hashes, counts, i = [], np.zeros(last - first, np.int64), 0
+        while i < len(held):
+            j, n = i + 1, len(held[i])
+            while j < len(held) and n + len(held[j]) < PIECE:
+                n += len(held[j]) + 1
+                j += 1
+            c = np.frombuffer("\n".join(held[i:j]).encode("utf-32-le", "surrogatepass"), np.uint32)
+            edge = np.flatnonzero(np.diff(inside[c].view(np.int8), prepend=0, append=0))
+            a, b = edge[0::2], edge[1::2]
+            prefix = np.zeros(len(c) + 1, np.uint64)
+            np.cumsum(c * up[: len(c)], out=prefix[1:])
+            hashes.append(_mixed((prefix[b] - prefix[a]) * down[a]))
+            ends = np.searchsorted(a, np.cumsum([len(x) + 1 for x in held[i:j]]))
+            np.add.at(counts, np.array(owner[i:j]) - first, np.diff(ends, prepend=0))
+            i = j
+        return first, np.concatenate(hashes), counts
+
+    for n, t in enumerate(texts):
+        for part in _cuts((t or "").lower()):
+            held.append(part)
+            owner.append(n)
+            size += len(part) + 1
+        if size >= PIECE:
+            yield flush(n + 1)
+            held, owner, first, size = [], [], n + 1, 0
+    if held:
+        yield flush(len(texts))
+
+
+def hashes_of(words: list[str]) -> np.ndarray:
+    """The hash of each word, all of them letters and digits."""
+    return np.concatenate([h for _, h, _ in token_hashes([" ".join(words)])]) if words else np.zeros(0, np.uint64)
+
+
+class Vocabulary:
+    """A set of words, found among hashes: a table of a million slots first, then exactly."""
+
+    def __init__(self, hashes: np.ndarray):
+        self.hashes = np.unique(hashes)
+        self.slots = np.zeros(1 << 20, bool)
+        self.slots[self.hashes >> np.uint64(44)] = True
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(places in h of words of the set, their numbers)."""
+        at = np.flatnonzero(self.slots[h >> np.uint64(44)])
+        n = np.searchsorted(self.hashes, h[at])
+        ok = self.hashes[np.minimum(n, len(self.hashes) - 1)] == h[at] if len(self.hashes) else np.zeros(len(at), bool)
+        return at[ok], n[ok]
+
+
+def survey(docs: DataFrame, vocabulary: Vocabulary, most: int = FIT_PASSAGES) -> DataFrame:
+    """docs(doc_id, text) -> in one pass: (term, n), documents that hold a word (all documents under -1); and (hash, words), per task the passages of the smallest hash."""
+    held = docs.sparkSession.sparkContext.broadcast(vocabulary)
+
+    def run(batches):
+        v = held.value
+        df, n_docs = np.zeros(len(v.hashes), np.int64), 0
+        kept: list[tuple[int, list[int]]] = []
+        worst = None
         for b in batches:
-            for doc, text in zip(*(c.to_pylist() for c in b.columns)):
-                w = tokens(text)
-                for a in windows(len(w)) if w else ():
-                    # of the words' ends, too, so that rows of the same id differ
-                    name = f"{doc} {a} {w[a]} {w[min(a + WINDOW, len(w)) - 1]}".encode("utf-8", "surrogatepass")
-                    h = xxhash.xxh64_intdigest(name, SEED) >> 1
-                    if len(kept) < most:
-                        heapq.heappush(kept, (-h, " ".join(w[a : a + WINDOW])))
-                    elif -h > kept[0][0]:
-                        heapq.heapreplace(kept, (-h, " ".join(w[a : a + WINDOW])))
-        yield pa.RecordBatch.from_arrays([pa.array([-h for h, _ in kept], pa.int64()), pa.array([t for _, t in kept], pa.string())], names=["hash", "text"])
-
-    found = docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(smallest, "hash long, text string")
-    return found.orderBy("hash", "text").limit(most).select("text")
-
-
-def fit_basis(spark: SparkSession, passages: DataFrame, idf: np.ndarray, rank: int = RANK, passes: int = PASSES) -> np.ndarray:
-    """passages(text) -> orthonormal terms x rank: randomised range finder on the transpose, with power passes."""
-    basis = np.random.default_rng(SEED).standard_normal((TERMS, rank)).astype(np.float32)
-    for _ in range(passes):
-        held = spark.sparkContext.broadcast((idf, basis))
-
-        def partial(batches, held=held):
-            idf, basis = held.value
-            terms, out = Terms(), np.zeros(basis.shape, np.float32)
+            ids = b.column(0).to_pylist()
+            n_docs += len(ids)
+            for first, h, counts in token_hashes(b.column(1).to_pylist()):
+                owner = np.repeat(np.arange(len(counts)), counts)
+                at, term = v.find(h)
+                pairs = np.unique(owner[at] * max(1, len(df)) + term)
+                df += np.bincount(pairs % max(1, len(df)), minlength=len(df))
+                # passages: hashed by document, place and words at both ends, so that rows of the same id differ
+                begin = np.cumsum(counts) - counts
+                number = np.where(counts > 0, np.maximum(1, -(-(counts - STRIDE) // STRIDE)), 0)
+                doc = np.repeat(np.arange(len(counts)), number)
+                a = (np.arange(len(doc)) - np.repeat(np.cumsum(number) - number, number)) * STRIDE
+                x, y = begin[doc] + a, begin[doc] + np.minimum(a + WINDOW, counts[doc])
+                name = np.array([-1 if i is None else i for i in ids[first : first + len(counts)]], np.int64).view(np.uint64)[doc]
+                key = _mixed(_mixed(_mixed(name + np.uint64(SEED)) + a.astype(np.uint64)) + h[x] + _mixed(h[y - 1])) >> np.uint64(1) if len(doc) else np.zeros(0, np.uint64)
+                low = np.argsort(key)[:most]
+                if worst is not None:
+                    low = low[key[low] < worst]
+                for i in low.tolist():
+                    lo, hi = np.searchsorted(at, (x[i], y[i]))
+                    kept.append((int(key[i]), term[lo:hi].tolist()))
+                if len(kept) > 4 * most:
+                    kept = sorted(kept)[:most]
+                    worst = kept[-1][0]
+        kept = sorted(kept)[:most]
+        n = len(df) + 1
+        yield pa.RecordBatch.from_arrays(
+            [
+                pa.array([*range(-1, len(df)), *[None] * len(kept)], pa.int32()), pa.array([n_docs, *df.tolist(), *[None] * len(kept)], pa.int64()),
+                pa.array([*[None] * n, *[k for k, _ in kept]], pa.int64()), pa.array([*[None] * n, *[w for _, w in kept]], pa.list_(pa.int32())),
+            ],
+            names=["term", "n", "hash", "words"],
+        )
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "term int, n long, hash long, words array<int>")
+
+
+def _weights(words: list[int], lat: np.ndarray, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Latent terms and weights of a passage given by its words; repeated words add up."""
+    n = np.array(words, np.int64)
+    n = n[lat[n] >= 0] if len(n) else n
+    return lat[n], idf[n]
+
+
+def fit_basis(fit: DataFrame, lat: np.ndarray, idf: np.ndarray, terms: int, rank: int = RANK, passes: int = PASSES) -> tuple[np.ndarray, np.ndarray]:
+    """fit(words array<int>) -> (terms x rank singular vectors, singular values) of the rows of unit length, by randomised SVD."""
+    sc = fit.sparkSession.sparkContext
+    rank = max(1, min(rank, terms))
+    basis = np.linalg.qr(np.random.default_rng(SEED).standard_normal((max(1, terms), rank)))[0]
+    slab = 512
+
+    def product(basis: np.ndarray, small: bool) -> np.ndarray:
+        """Sum over rows x of x^T (x basis), or of (x basis)^T (x basis)."""
+        held = sc.broadcast((lat, idf, basis))
+
+        def partial(batches):
+            lat, idf, basis = held.value
+            out = np.zeros((basis.shape[1] if small else basis.shape[0], basis.shape[1]))
             for b in batches:
-                for t in b.column(0).to_pylist():
-                    at, w = sparse([terms[x] for x in tokens(t)], idf)
-                    out[at] += np.outer(w, w @ basis[at])
-            some = np.flatnonzero(out.any(axis=1))
-            yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(list(out[some].astype(float)), pa.list_(pa.float64()))], names=["term", "row"])
-
-        total = passages.select("text").mapInArrow(partial, "term int, row array<double>").groupBy("term")
-        total = total.agg(*[F.sum(F.get("row", F.lit(i))).alias(f"c{i}") for i in range(rank)]).toPandas().sort_values("term")
-        full = np.zeros((TERMS, rank))
-        full[total["term"].to_numpy()] = total.drop(columns="term").to_numpy()
-        basis = np.linalg.qr(full)[0].astype(np.float32)
+                for words in b.column(0).to_pylist():
+                    t, w = _weights(words or [], lat, idf)
+                    size = float(np.sqrt((np.bincount(t, w) ** 2).sum())) if len(t) else 0.0
+                    if size > 0:
+                        w = w / size
+                        z = w @ basis[t]
+                        if small:
+                            out += np.outer(z, z)
+                        else:
+                            np.add.at(out, t, w[:, None] * z)
+            cut = range(0, len(out), slab)
+            yield pa.RecordBatch.from_arrays([pa.array([a // slab for a in cut], pa.int32()), pa.array([out[a : a + slab].tobytes() for a in cut], pa.binary())], names=["slab", "cells"])
+
+        def added(t: pa.Table) -> pa.Table:
+            total = np.sum([np.frombuffer(x.as_buffer(), np.float64) for x in t["cells"]], axis=0)
+            return pa.table({"slab": t["slab"][:1], "cells": pa.array([total.tobytes()], pa.binary())})
+
+        sums = fit.select("words").mapInArrow(partial, "slab int, cells binary").groupBy("slab").applyInArrow(added, "slab int, cells binary")
+        parts = sorted((r["slab"], r["cells"]) for r in sums.collect())  # terms x rank cells at most
         held.unpersist()
-    return basis
+        return np.concatenate([np.frombuffer(c, np.float64) for _, c in parts]).reshape(-1, basis.shape[1]) if parts else np.zeros_like(basis)
+
+    for _ in range(passes):
+        basis = np.linalg.qr(product(basis, False))[0]
+    value, turn = np.linalg.eigh(product(basis, True)[:rank, :rank])
+    keep = np.flatnonzero(value > 1e-9 * max(1e-300, value.max(initial=0.0)))[::-1]
+    return basis @ turn[:, keep], np.sqrt(value[keep])
 
 
 def lcs(a: list, b: list) -> int:
@@ -180,125 +267,269 @@ def widened(words: list[str], a: int, n: int) -> list[str]:
 
 
 class Index:
-    """Items by their rarest words: every (passage, item) that `verdict` can accept, as it is or widened, is among `candidates`."""
+    """Items by their rarest words: every (passage, item) that `verdict` can accept, as it is or widened, is among `candidates`.
+
+    Of an item's n words a passage, as it is or widened, that holds `need` of them in order misses
+    at most n - need, so of the n - need + k rarest it holds k. Items longer than a passage have a second entry with
+    the words that a short last passage can do with, and the answer's rarest words are a third.
+    """
+
+    AT_LEAST = 3
 
-    def __init__(self, items: list[list[str]], idf: np.ndarray, least_lcs: float = LEAST_LCS):
-        terms = Terms()
-        self.sizes, self.need, self.counts, self.answers, self.items = [], [], [], [], []
-        self.post: dict[str, list[tuple[int, bool]]] = {}
+    def __init__(self, items: list[list[str]], idf: dict[str, float], least_lcs: float = LEAST_LCS):
+        self.items, self.need, self.counts, self.answers = items, [], [], []
+        posts: list[tuple[str, int]] = []
+        self.least: list[int] = []
         for i, item in enumerate(items):
-            rare = sorted(item, key=lambda w: (-idf[terms[w]], w))
-            n, short = len(item), min(len(item), STRIDE)
-            first = lambda m, n=n: n - math.ceil(least_lcs * m - 1e-9) + 1
-            answer = min(item[-ANSWER_WORDS:], key=lambda w: (-idf[terms[w]], w))
-            always = {*rare[: first(n)], answer}
-            # only passages shorter than the item can do with fewer of its words
-            for w in always | set(rare[: first(short)]):
-                self.post.setdefault(w, []).append((i, w in always))
-            self.sizes.append(n)
-            self.need.append(math.ceil(least_lcs * short - 1e-9))
+            rare = sorted(item, key=lambda w: (-idf.get(w, math.inf), w))
+            n = len(item)
+            entries = []
+            for m in (n, min(n, STRIDE)):
+                need = max(1, math.ceil(least_lcs * m - 1e-9))
+                k = min(self.AT_LEAST, need)
+                entries.append((set(rare[: n - need + k]), k))
+            answer = sorted(set(item[-ANSWER_WORDS:]), key=lambda w: (-idf.get(w, math.inf), w))[: self.AT_LEAST]
+            entries.append((set(answer), len(answer)))
+            for e, (words, k) in enumerate(entries):
+                if e != 1 or n > STRIDE:
+                    posts += [(w, 3 * i + e) for w in words]
+                self.least.append(k)
+            self.need.append(max(1, math.ceil(least_lcs * min(n, STRIDE) - 1e-9)))
             self.answers.append(set(item[-ANSWER_WORDS:]))
-            self.items.append(item)
             self.counts.append(Counter(item))
+        self.all = Vocabulary(hashes_of(sorted({w for x in items for w in x})))
+        names = sorted({w for w, _ in posts})
+        h = hashes_of(names)
+        self.words = Vocabulary(h)
+        number = dict(zip(names, np.searchsorted(self.words.hashes, h).tolist()))
+        by = sorted((number[w], e) for w, e in posts)
+        self.ptr = np.searchsorted(np.array([n for n, _ in by], np.int64), np.arange(len(self.words.hashes) + 1))
+        self.entry = np.array([e for _, e in by], np.int64)
+        # of each item its words as cells, how often it has them, and which are of its answer
+        cells = [np.searchsorted(self.all.hashes, hashes_of(x)) for x in items]
+        self.times, self.ends = np.zeros((len(items), WINDOW), np.int64), np.zeros((len(items), WINDOW), bool)
+        keys, places = [], []
+        for i, words in enumerate(cells):
+            own, times = np.unique(words, return_counts=True)
+            self.times[i, : len(own)] = times
+            self.ends[i, np.searchsorted(own, words[-ANSWER_WORDS:])] = True
+            keys.append(i * len(self.all.hashes) + own)
+            places.append(np.arange(len(own)))
+        self.cells, self.cell_place = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (keys, places))
+        self.sizes = np.array([len(x) for x in items], np.int64)
+        self.need_long = np.array([max(1, math.ceil(least_lcs * len(x) - 1e-9)) for x in items], np.int64)
+        self.need = np.array(self.need, np.int64)
+        self.enough = np.array(self.least, np.int64)
+        self.reach = np.repeat([WINDOW + 2 * len(x) for x in items], 3)
+
+    def texts(self, h: np.ndarray, counts: np.ndarray, known: tuple[np.ndarray, np.ndarray] | None = None) -> Iterator[tuple[int, int, list[int]]]:
+        """(text, item, places): where enough rare words begin within a passage's reach, with enough of the item's words about them; of all words of some texts. known: where words of `all` stand in h."""
+        at, n = self.words.find(h)
+        times = self.ptr[n + 1] - self.ptr[n]
+        entry = self.entry[np.repeat(self.ptr[n], times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)]
+        at = np.repeat(at, times)
+        doc = np.repeat(np.arange(len(counts)), counts)[at]
+        begin = np.cumsum(counts) - counts
+        last = np.maximum(0, -(-(counts - STRIDE) // STRIDE) - 1) * STRIDE
+        ok = (entry % 3 != 1) | (at - begin[doc] >= last[doc])
+        entry, at = entry[ok], at[ok]
+        pair = doc[ok] * max(1, len(self.enough)) + entry
+        order = np.argsort(pair, kind="stable")  # the places of a pair stay in order
+        pair, entry, at = pair[order], entry[order], at[order]
+        ahead = np.arange(len(pair)) + self.enough[entry] - 1
+        inside = ahead < len(pair)
+        ahead = np.where(inside, ahead, 0)
+        ok = inside & (pair[ahead] == pair) & (at[ahead] - at < self.reach[entry])
+        n = max(1, len(self.items))
+        doc, item = np.divmod(pair[ok] // 3, n)
+        # one look at about as many words as the item has, with all that a passage there can reach
+        look = np.unique(np.stack([doc, item, (at[ok] - begin[doc]) // self.sizes[item]]), axis=1)
+        known, term = self.all.find(h) if known is None else known
+        for x in range(0, look.shape[1], 4096):
+            doc, item, nth = look[:, x : x + 4096]
+            size, count = self.sizes[item], counts[doc]
+            reach = WINDOW + 2 * size
+            upto = (nth + 1) * size + reach
+            lo = np.searchsorted(known, begin[doc] + np.maximum(0, nth * size - reach))
+            long = np.searchsorted(known, begin[doc] + np.minimum(count, upto)) - lo
+            of = np.repeat(np.arange(len(doc)), long)
+            cell = item[of] * len(self.all.hashes) + term[np.repeat(lo, long) + np.arange(len(of)) - np.repeat(np.cumsum(long) - long, long)]
+            k = np.minimum(np.searchsorted(self.cells, cell), len(self.cells) - 1)
+            own = self.cells[k] == cell
+            there = np.bincount(of[own] * WINDOW + self.cell_place[k[own]], minlength=len(doc) * WINDOW).reshape(-1, WINDOW)
+            need = np.where(upto > last[doc], self.need[item], self.need_long[item])
+            good = (np.minimum(there, self.times[item]).sum(axis=1) >= need) | ((there > 0) | ~self.ends[item]).all(axis=1)
+            looks: dict[tuple[int, int], list[int]] = {}
+            for d, i, a in zip(doc[good].tolist(), item[good].tolist(), (nth * size)[good].tolist()):
+                looks.setdefault((d, i), []).append(a)
+            yield from ((d, i, places) for (d, i), places in looks.items())
+
+    def passages(self, words: list[str], i: int, looks: list[int]) -> set[tuple[int, int]]:
+        """(start of a passage, item) where the item may stand, given the places of `texts`."""
+        out, n, count, answer = set(), len(self.items[i]), self.counts[i], self.answers[i]
+        last, reach = windows(len(words))[-1], WINDOW + 2 * n
+        for at in looks:
+            done = at + n
+            # no other word can be in the subsequence of any passage about here
+            near = [w for w in words[max(0, at - reach) : done + reach] if w in count]
+            need = self.need[i] if done + reach > last else self.need_long[i]
+            if lcs(self.items[i], near) >= need or answer.issubset(near):
+                low = max(0, -(-(at - WINDOW - n + 1) // STRIDE) * STRIDE)
+                out.update((a, i) for a in range(low, min(last, done + n) + 1, STRIDE))
+        return out
 
     def candidates(self, words: list[str]) -> set[tuple[int, int]]:
-        """(start of a passage, item) of a document's words."""
-        out, post = set(), self.post
-        hits: dict[int, list[int]] = {}
-        starts, there = windows(len(words)), set(words)
-        for at, w in enumerate(words):
-            if w in post:
-                for i, always in post[w]:
-                    if always or at >= starts[-1]:
-                        hits.setdefault(i, []).append(at)
-        for i, places in hits.items():
-            n, count = self.sizes[i], self.counts[i]
-            if sum(c for w, c in count.items() if w in there) < self.need[i] and not self.answers[i] <= there:
-                continue
-            reach, done = WINDOW + 2 * n, -1
-            for at in places:
-                if at <= done:
-                    continue
-                done = at + n  # one look covers the places close behind
-                # no other word can be in the subsequence of any passage about here
-                near = [w for w in words[max(0, at - reach) : done + reach] if w in count]
-                if (len(near) >= self.need[i] and lcs(self.items[i], near) >= self.need[i]) or self.answers[i].issubset(near):
-                    low = max(0, -(-(at - WINDOW - n + 1) // STRIDE) * STRIDE)
-                    out.update((a, i) for a in range(low, min(starts[-1], done + n) + 1, STRIDE))
+        """(start of a passage, item) of one text's words."""
+        out: set[tuple[int, int]] = set()
+        for _, i, looks in self.texts(hashes_of(words), np.array([len(words)])):
+            out |= self.passages(words, i, looks)
         return out
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LEAST_COSINE, least_lcs: float = LEAST_LCS, fit_passages: int = FIT_PASSAGES) -> DataFrame:
-    """docs(doc_id, text), benchmark(item_id, text) -> doc_id, rid, item_id, cosine, lcs: items found, best passage each.
+class Space:
+    """The latent space: weights of an item's words, and the items in it. With fewer items than dimensions the products with all items stand in the place of the basis."""
+
+    def __init__(self, vocabulary: Vocabulary, lat: np.ndarray, idf: np.ndarray, unknown: float, basis: np.ndarray, items: list[np.ndarray]):
+        self.vocabulary, self.lat, self.square, self.unknown = vocabulary, lat, idf.astype(float) ** 2, unknown**2
+        z = np.zeros((len(items), basis.shape[1]), np.float32)
+        for i, words in enumerate(items):
+            t, w = _weights(words, lat, idf)
+            z[i] = (w @ basis[t]) / max(1e-12, math.sqrt(self.square[words].sum()))
+        by_word = np.flatnonzero(lat >= 0)
+        held = np.zeros((len(lat), basis.shape[1]), np.float32)
+        held[by_word] = basis[lat[by_word]] * idf[by_word, None]
+        self.product = z.T if len(items) > basis.shape[1] else None
+        self.held = held if self.product is not None else held @ z.T
+
+    def near(self, h: np.ndarray, counts: np.ndarray, known: tuple[np.ndarray, np.ndarray], least: float) -> dict[int, dict[tuple[int, int], float]]:
+        """text -> {(start of a passage, item): cosine}, of all words of some texts; known: where words of the vocabulary stand in h."""
+        at, n = known
+        chunks = -(-counts // STRIDE)
+        base = np.cumsum(chunks) - chunks
+        doc = np.repeat(np.arange(len(counts)), counts)
+        chunk = base[doc] + (np.arange(len(h)) - np.repeat(np.cumsum(counts) - counts, counts)) // STRIDE
+        length = np.full(len(h), self.unknown)
+        length[at] = self.square[n]
+        total = int(chunks.sum())
+        length = np.append(np.bincount(chunk, length, total), 0.0)
+        use = self.lat[n] >= 0
+        at, n = at[use], n[use]
+        if not len(at):
+            return {}
+        here = chunk[at]
+        head = np.flatnonzero(np.diff(here, prepend=-1))
+        z = np.zeros((total + 1, self.held.shape[1]), np.float32)
+        z[here[head]] = np.add.reduceat(self.held[n], head, axis=0)
+        of = np.repeat(np.arange(len(counts)), chunks)
+        nth = np.arange(total) - base[of]
+        begins = np.flatnonzero((nth == 0) | (nth < chunks[of] - 1))
+        two = (nth[begins] < chunks[of[begins]] - 1)[:, None]
+        some = begins[z[begins].any(axis=1) | (z[begins + 1].any(axis=1) & two[:, 0])]
+        two = (nth[some] < chunks[of[some]] - 1)[:, None]
+        z, length = z[some] + z[some + 1] * two, np.sqrt(length[some] + length[some + 1] * two[:, 0])
+        cosine = (z if self.product is None else z @ self.product) / np.maximum(1e-12, length)[:, None]
+        out: dict[int, dict[tuple[int, int], float]] = {}
+        for p, i in zip(*(x.tolist() for x in np.nonzero(cosine >= least))):
+            out.setdefault(int(of[some[p]]), {})[int(nth[some[p]]) * STRIDE, i] = float(cosine[p, i])
+        return out
 
-    docs must be a plain read of a table: rid is a row's place in the read.
-    """
+
+def _model(docs: DataFrame, ids: list, words: list[list[str]], least_lcs: float, fit_passages: int) -> tuple:
     spark = docs.sparkSession
-    size = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if size > MOST_ITEM_BYTES:
-        raise ValueError(f"benchmark of {size} bytes: give it in parts of {MOST_ITEM_BYTES}")
-    rows = sorted((tuple(r) for r in benchmark.select("item_id", "text").collect()), key=lambda r: (r[0] is None, r[0] or 0, r[1] or ""))
-    ids, words = [], []
-    for i, t in rows:
-        w = tokens(t)
-        if len(w) >= LEAST_WORDS:
-            for a in windows(len(w)):
-                if a == 0 or len(w) - a >= LEAST_WORDS:
-                    ids.append(i)
-                    words.append(w[a : a + WINDOW])
-    idf = idf_of(docs)
-    items = spark.createDataFrame([(" ".join(w),) for w in words], "text string")
-    basis = fit_basis(spark, written(fit_sample(docs, fit_passages).unionByName(items), "fit"), idf)
-    terms = Terms()
-    held = spark.sparkContext.broadcast((ids, words, idf, basis, project([[terms[w] for w in x] for x in words], idf, basis), Index(words, idf, least_lcs)))
+    flat = [hashes_of(w) for w in words]
+    vocabulary = Vocabulary(np.concatenate(flat) if flat else np.zeros(0, np.uint64))
+    numbers = [np.searchsorted(vocabulary.hashes, h) for h in flat]
+    seen = written(survey(docs, vocabulary, fit_passages), "decontam-survey")
+    counts = seen.where("term is not null").groupBy("term").agg(F.sum("n").alias("n")).toPandas()  # one row per word of the items
+    df = np.zeros(len(vocabulary.hashes) + 1)
+    df[counts["term"].to_numpy() + 1] = counts["n"].to_numpy()
+    all_docs, df = df[0], df[1:]
+    idf = (np.log((1 + all_docs) / (1 + df)) + 0.1).astype(np.float32)
+    known = np.flatnonzero(df <= max(100, MOST_SHARE * all_docs))
+    lat = np.full(len(df), -1)
+    lat[known] = np.arange(len(known)) % TERMS
+    fit = seen.where("hash is not null").orderBy("hash", "words").limit(fit_passages).select("words")
+    fit = written(fit.unionByName(spark.createDataFrame([(n.tolist(),) for n in numbers], "words array<int>")), "decontam-fit")
+    basis, _ = fit_basis(fit, lat, idf, min(TERMS, len(known)))
+    remove(spark, seen, fit)
+    space = Space(vocabulary, lat, idf, math.log(1 + all_docs) + 0.1, basis.astype(np.float32), numbers)
+    by_word = {w: float(idf[n]) for item, at in zip(words, numbers) for w, n in zip(item, at.tolist())}
+    return ids, words, space, Index(words, by_word, least_lcs)
+
+
+def _search(docs: DataFrame, model: tuple, least_cosine: float, least_lcs: float) -> DataFrame:
+    held = docs.sparkSession.sparkContext.broadcast(model)
 
     def search(batches):
-        ids, words, idf, basis, against, index = held.value
-        terms = Terms()
+        ids, items, space, index = held.value
         for b in batches:
+            names, rids, texts = (c.to_pylist() for c in b.columns)
             out: dict[tuple, tuple] = {}
-            owner, passages, places, by_word = [], [], [], set()
-
-            def block(out=out, owner=owner, passages=passages, places=places, by_word=by_word):
-                cosine = project([[terms[w] for w in p] for p in passages], idf, basis) @ against.T
-                for p, i in by_word.union(zip(*(x.tolist() for x in np.nonzero(cosine >= least_cosine)))):
-                    share, found = verdict(words[i], passages[p], least_lcs)
-                    if not found and (p, i) in by_word:
-                        share, found = verdict(words[i], widened(*places[p], len(words[i])), least_lcs)
-                    if found:
-                        key = (*owner[p], ids[i])
-                        out[key] = max(out.get(key, (0.0, 0.0)), (share, float(cosine[p, i])))
-                owner.clear()
-                passages.clear()
-                places.clear()
-                by_word.clear()
-
-            if words:
-                for doc, rid, text in zip(*(c.to_pylist() for c in b.columns)):
-                    w = tokens(text)
-                    found: dict[int, list[int]] = {}
-                    for a, i in index.candidates(w) if w else ():
-                        found.setdefault(a, []).append(i)
-                    for a in windows(len(w)) if w else ():
-                        by_word.update((len(passages), i) for i in found.get(a, ()))
-                        owner.append((doc, rid))
-                        passages.append(w[a : a + WINDOW])
-                        places.append((w, a))
-                        if len(passages) >= BLOCK:
-                            block()
-                block()
+            for first, h, counts in token_hashes(texts):
+                known = space.vocabulary.find(h)
+                near = space.near(h, counts, known, least_cosine)
+                by_word: dict[int, list[tuple]] = {}
+                for d, i, looks in index.texts(h, counts, known):
+                    by_word.setdefault(d, []).append((i, looks))
+                for d in near.keys() | by_word.keys():
+                    w, cosine = tokens(texts[first + d]), near.get(d, {})
+                    pairs = set(cosine)
+                    for i, looks in by_word.get(d, ()):
+                        pairs |= index.passages(w, i, looks)
+                    for a, i in pairs:
+                        share, found = verdict(items[i], w[a : a + WINDOW], least_lcs)
+                        if not found:
+                            share, found = verdict(items[i], widened(w, a, len(items[i])), least_lcs)
+                        if found:
+                            key = (names[first + d], rids[first + d], ids[i])
+                            out[key] = max(out.get(key, (0.0, 0.0)), (share, cosine.get((a, i), 0.0)))
             cols = list(zip(*[(*k, v[1], v[0]) for k, v in out.items()])) or [[]] * 5
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], names=["doc_id", "rid", "item_id", "cosine", "lcs"])
 
     rows = docs.select(F.col("doc_id").cast("long"), F.monotonically_increasing_id().alias("rid"), "text")
-    return rows.mapInArrow(search, "doc_id long, rid long, item_id long, cosine double, lcs double")
+    return rows.mapInArrow(search, FOUND)
+
+
+FOUND = "doc_id long, rid long, item_id long, cosine double, lcs double"
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LEAST_COSINE, least_lcs: float = LEAST_LCS, fit_passages: int = FIT_PASSAGES, most_item_bytes: int = MOST_ITEM_BYTES) -> DataFrame:
+    """docs(doc_id, text), benchmark(item_id, text) -> doc_id, rid, item_id, cosine, lcs: items found, best passage each.
+
+    docs must be a plain read of a table: rid is a row's place in the read. cosine is that of the
+    passage, 0 if under `least_cosine`.
+    """
+    spark = docs.sparkSession
+    size = benchmark.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts, found = max(1, -(-size // most_item_bytes)), []
+    for part in range(parts):
+        mine = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part)
+        rows = sorted((tuple(r) for r in mine.collect()), key=lambda r: (r[0] is None, r[0] or 0, r[1] or ""))  # most_item_bytes of them, about
+        ids, words = [], []
+        for i, t in rows:
+            w = tokens(t)
+            if len(w) >= LEAST_WORDS:
+                for a in windows(len(w)):
+                    if a == 0 or len(w) - a >= LEAST_WORDS:
+                        ids.append(i)
+                        words.append(w[a : a + WINDOW])
+        if not words:
+            continue
+        one = _search(docs, _model(docs, ids, words, least_lcs, fit_passages), least_cosine, least_lcs)
+        found.append(one if parts == 1 else written(one, "decontam-found"))
+    if not found:
+        return spark.createDataFrame([], FOUND)
+    out = found[0]
+    for one in found[1:]:
+        out = out.unionByName(one)
+    return out
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """The rows of docs that hold no item, columns as given."""
-    bad = contaminated(docs, benchmark, **options).select(F.col("rid").alias("__ev_rid")).distinct()
-    return docs.withColumn("__ev_rid", F.monotonically_increasing_id()).join(bad, "__ev_rid", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    bad = contaminated(docs, benchmark, **options).select("rid").distinct()
+    return numbered(docs).join(bad.hint("shuffle_hash"), "rid", "left_anti").select("rec.*")
 
 
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
