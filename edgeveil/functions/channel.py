@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass, replace
 from fractions import Fraction
 from math import comb, exp, factorial, log2
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
@@ -50,9 +51,39 @@ class Budget:
         degree, graph, report = (self.eps * s for s in self.shares)
         return degree, graph, report / self.reports
 
-    def strict(self, n1: int, p: int) -> Budget:
-        """The budget under which all reports of a vertex together cost the last share: one on its degree and one on each set of at most p - 1 others."""
-        return replace(self, reports=sum(comb(n1 - 1, k) for k in range(p)))
+    def strict(self, n1: int, p: int, method: str = "single_centre") -> Budget:
+        """The budget under which all reports of a vertex together cost the last share."""
+        return replace(self, reports=reports_of(n1, p, method))
+
+
+def reports_of(n1: int, p: int, method: str = "single_centre") -> int:
+    """How many reports a vertex may give: on each set of 1 to p - 1 others, and on its degree where the centre is chosen by the noisy degrees."""
+    degree = p == 1 or (p > 2 and method == "single_centre")
+    return sum(comb(n1 - 1, k) for k in range(0 if degree else 1, p))
+
+
+def sensitivity(kind: str, gamma: float, p: int = 2, exponent: str = "proper") -> float:
+    """How far one bit of a list can move a value: `degree`, or `report` on p - 1 others (the printed exponent is one too high)."""
+    if kind == "degree":
+        return 1.0
+    if kind == "report":
+        return gamma ** (p if exponent == "printed" else p - 1)
+    raise ValueError(kind)
+
+
+def likelihood_ratio(mechanism: str, eps: float, points: int = 2001) -> float:
+    """Largest ratio of the chances of one output under two lists that differ in a bit: `flip` exactly, `laplace` on a grid of outputs around two values one apart."""
+    if mechanism == "flip":
+        r = Channel(eps).flip
+        return (1 - r) / r
+    if mechanism == "laplace":
+        grid = [-10 + 20 * i / (points - 1) for i in range(points)]
+        return max(exp(eps * (abs(x - 1) - abs(x))) for x in grid)
+    raise ValueError(mechanism)
+
+
+def double_factorial(n: int) -> int:
+    return 1 if n <= 1 else n * double_factorial(n - 2)
 
 
 def transition_matrix(p: int, q: int, flip: float) -> list[list[float]]:
@@ -86,28 +117,48 @@ def falling_coefficients(q: int) -> list[Fraction]:
 
 
 def choose(n: Column, q: int) -> Column:
-    """n over q as a decimal, for whole n >= 0."""
+    """n over q as a decimal, for whole n >= 0 where n^q has at most 31 digits; `choose_float` goes further."""
     out = F.lit(1).cast("decimal(38,0)")
     for k in range(q):
         out = ((out * (n - k).cast("decimal(18,0)")).cast("decimal(38,0)") / F.lit(k + 1)).cast("decimal(38,0)")
     return F.when(n < q, F.lit(0).cast("decimal(38,0)")).otherwise(out)
 
 
-def choose_moment(f: Column, s2: Column, q: int, moments: str = "hermite") -> Column:
-    """Estimate of (w over q) from a report f of w with variance s2. `printed` uses raw lower powers (biased from q = 4)."""
-    powers = [F.lit(1.0), f]
-    for k in range(1, q):
+def choose_float(n: Column, q: int) -> Column:
+    """n over q as a double, for whole n >= 0."""
+    out = F.lit(1.0)
+    for k in range(q):
+        out = out * (n - k).cast("double") / float(k + 1)
+    return F.when(n < q, F.lit(0.0)).otherwise(out)
+
+
+def with_moments(df: DataFrame, qs: Sequence[int], moments: str = "hermite", spread: float = 0.0) -> DataFrame:
+    """df(f, s2, ..) -> with k<q>, the estimate of (w over q) for each q, from a report f of w with variance s2.
+
+    `printed` uses raw lower powers (biased from q = 4). spread: the variance of s2 itself,
+    whose square is taken out of the fourth and fifth powers.
+    """
+    top = max(qs)
+    if spread and top > 5:
+        raise ValueError("the spread of the variance is known up to q = 5")
+    df = df.withColumns({"h0": F.lit(1.0), "h1": F.col("f").cast("double")})
+    for k in range(1, top):
+        f, s2, n = F.col("f"), F.col("s2"), k + 1
         if moments == "hermite":
-            powers.append(f * powers[k] - k * s2 * powers[k - 1])
+            # one projection each, so that no power is worked out more than once
+            df = df.withColumn(f"h{n}", f * F.col(f"h{k}") - k * s2 * F.col(f"h{k - 1}"))
         elif moments == "printed":
-            n, terms = k + 1, F.pow(f, F.lit(k + 1))
+            terms = F.pow(f, F.lit(n))
             for i in range(1, n // 2 + 1):
-                even = factorial(2 * i) // (2**i * factorial(i))
-                terms = terms - comb(n, 2 * i) * even * F.pow(f, F.lit(n - 2 * i)) * F.pow(s2, F.lit(i))
-            powers.append(terms)
+                terms = terms - comb(n, 2 * i) * double_factorial(2 * i - 1) * F.pow(f, F.lit(n - 2 * i)) * F.pow(s2, F.lit(i))
+            df = df.withColumn(f"h{n}", terms)
         else:
             raise ValueError(moments)
-    return sum((float(a) * x for a, x in zip(falling_coefficients(q)[1:], powers[1:], strict=True)), F.lit(0.0))
+    taken = {4: F.lit(3 * spread), 5: 15 * spread * F.col("f")} if spread else {}
+    power = lambda k: F.col(f"h{k}") - taken[k] if k in taken else F.col(f"h{k}")
+    for q in qs:
+        df = df.withColumn(f"k{q}", sum((float(a) * power(k) for k, a in enumerate(falling_coefficients(q)[1:], 1)), F.lit(0.0)))
+    return df.drop(*[f"h{k}" for k in range(top + 1)])
 
 
 def tuple_variance(mu: float, s2: float, q: int) -> float:
@@ -119,5 +170,20 @@ def tuple_variance(mu: float, s2: float, q: int) -> float:
     return out
 
 
+def normal_variance(mu: Column, s2: Column, q: int) -> Column:
+    """`tuple_variance` of columns."""
+    poly, out = [float(x) for x in falling_coefficients(q)], F.lit(0.0)
+    for k in range(1, q + 1):
+        poly = [i * a for i, a in enumerate(poly)][1:]
+        slope = sum((a * F.pow(mu, F.lit(i)) for i, a in enumerate(poly)), F.lit(0.0))
+        out = out + F.pow(s2, F.lit(k)) / float(factorial(k)) * slope * slope
+    return out
+
+
+def printed_variance_3(mu: float, s2: float) -> float:
+    """The variance for q = 3 as printed, for comparison: cubic in mu and so negative between 1 and 2."""
+    return s2 * (mu - 1) * (mu - 2) * (3 * mu - 3) / 6
+
+
 def edge_bits(n1: int, n2: int) -> float:
     return log2(n1 * n2)

@@ -1,229 +1,187 @@
-"""Exact counting and the five private estimators of complete (p, q) subgraphs.
+"""The five private estimators of complete (p, q) subgraphs, and their options.
 
-The graph is packed into words of 64 lower vertices, (u, blk, t) with t the true bits; the
-noisy copies stand beside it as a1 and a2. Tuples of p upper vertices come from equi-joins
-on blk, and all that any method needs of a tuple is a few sums of bit counts.
+A run is a row: noise with several seeds gives an estimate for each of them in one pass, and
+so does a list of q. The vertex side makes what is sent, the curator reads only that; noisy lists
+and reports are scratch tables that go once the estimates, a row per run, are known.
+
+Options of the multi-round methods: `centre` (lowest_id, min_noisy_degree), `copies`,
+`moments` (hermite, printed), `scale_exponent` (proper, printed), `subsets` (proper, full),
+`covariance`, `clip_variance`, `cumulant_fix`, `degree_var_fix`, `nonneg`, `side` (upper, lower,
+auto by public sizes), `tau` and `sample` (tuples, vertices).
 """
 
 from __future__ import annotations
 
-from functools import reduce
-from itertools import combinations, product
+from collections.abc import Sequence
+from dataclasses import dataclass
 from math import comb
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgeveil.functions.channel import Budget, Channel, choose, choose_moment, last_entry, transition_matrix
+from edgeveil.functions.channel import Budget, normal_variance, with_moments
 from edgeveil.functions.noise import Noise
-from edgeveil.operators.sampling import sample_tuples
-from edgeveil.sources.graphs import BipartiteGraph, released
+from edgeveil.operators import curator, vertex_side
+from edgeveil.operators.curator import noisy_edges
+from edgeveil.operators.exact import common_neighbours, exact, exact_by_tuple, side_of
+from edgeveil.operators.sampling import sample_tuples, vertex_sample
+from edgeveil.operators.vertex_side import noisy_degrees, randomize
+from edgeveil.sources.graphs import BipartiteGraph, dropped, released
+
+__all__ = ["METHODS", "Method", "all_centre", "all_centre_dual", "common_neighbours", "estimates", "exact", "exact_by_tuple", "noisy_degrees", "noisy_edges", "noisy_plugin", "one_round_debias", "randomize", "single_centre", "tuple_classes"]
 
+#: Tuples that are enough for p > 2: fixed value.
+TAU = 1_000_000
 
-def pack(g: BipartiteGraph) -> DataFrame:
-    """(u, blk, t): every word of every upper vertex, empty ones too."""
-    spark, blocks = g.edges.sparkSession, -(-g.n2 // 64)
-    bit = F.expr("shiftleft(1L, cast(v % 64 as int))")
-    true = g.edges.select("u", F.floor(F.col("v") / 64).alias("blk"), bit.alias("bit")).groupBy("u", "blk").agg(F.bit_or("bit").alias("t"))
-    grid = spark.range(g.n1 * blocks).select(F.floor(F.col("id") / blocks).alias("u"), (F.col("id") % blocks).alias("blk"))
-    return grid.join(true, ["u", "blk"], "left").fillna(0, ["t"])
 
+@dataclass(frozen=True)
+class Method:
+    """How a multi-round method works a tuple out."""
 
-def randomize(g: BipartiteGraph, eps: float, noise: Noise, copies: int = 1, true_bits: bool = True) -> DataFrame:
-    """(u, blk, t, a1[, a2]): every cell of a copy is flipped with the channel's rate. a1 is drawn by the upper vertices, a2 by the lower."""
-    rate, rest = Channel(eps).flip, g.n2 % 64
-    b = pack(g)
-    mask = F.when(F.col("blk") < g.n2 // 64, F.lit(-1).cast("long")).otherwise(F.lit((1 << rest) - 1).cast("long"))
-    for i, stream in enumerate(("upper", "lower")[:copies], 1):
-        b = b.withColumn(f"a{i}", F.col("t").bitwiseXOR(noise.flip_word(rate, stream, F.col("u"), F.col("blk"))).bitwiseAND(mask))
-    return b if true_bits else b.drop("t")
+    kind: str  # single or average
+    copies: int = 1
+    centre: str | None = None
+    covariance: bool = True
+    subsets: str = "proper"
+    clip_variance: bool = False
 
+    def by_degree(self, p: int) -> bool:
+        return self.kind == "single" and p > 1 and (self.centre or curator.default_centre(p)) == "min_noisy_degree"
 
-def noisy_edges(blocks: DataFrame, copy: int = 1) -> DataFrame:
-    """The noisy cells that are set, as (u, v)."""
-    e = blocks.select("u", "blk", f"a{copy}", F.explode(F.sequence(F.lit(0), F.lit(63))).alias("i"))
-    return e.where(F.expr(f"shiftrightunsigned(a{copy}, i) & 1L = 1L")).select("u", (F.col("blk") * 64 + F.col("i")).alias("v"))
 
+METHODS = {"noisy_plugin": None, "one_round_debias": None, "single_centre": Method("single"), "all_centre": Method("average"), "all_centre_dual": Method("average", 2)}
 
-def noisy_degrees(g: BipartiteGraph, eps0: float, noise: Noise) -> DataFrame:
-    """(u, d): degree with Laplace noise, vertices without edges too."""
-    all_u = g.edges.sparkSession.range(g.n1).select(F.col("id").alias("u"))
-    d = all_u.join(g.edges.groupBy("u").count(), "u", "left").fillna(0, ["count"])
-    return d.select("u", (F.col("count") + noise.laplace(1 / eps0, "degree", F.col("u"))).alias("d"))
 
+def _chosen(g: BipartiteGraph, p: int, tau: int | str | None, sample: str, noise: Noise) -> tuple[DataFrame | None, float]:
+    """(tuples to look at, None for all; how many each stands for)."""
+    tau = (TAU if p > 2 else None) if tau == "default" else tau
+    total, spark = comb(g.n1, p), g.edges.sparkSession
+    if tau is None or total <= tau:
+        return None, 1.0
+    if sample == "tuples":
+        return released(sample_tuples(spark, g.n1, p, tau, noise), "tuples"), total / tau
+    keep = p
+    while comb(keep + 1, p) <= tau:
+        keep += 1
+    return released(vertex_sample(spark, g.n1, p, keep, noise), "tuples"), total / comb(keep, p)
 
-def tuple_sums(blocks: DataFrame, p: int, sums: dict[str, Column], tuples: DataFrame | None = None) -> DataFrame:
-    """x1 < .. < xp and, summed over words, bit_count of each expression; columns of vertex i are t_i, a1_i, a2_i. All tuples, or those given."""
-    held = [c for c in blocks.columns if c not in ("u", "blk")]
-    out = None
-    for i in range(1, p + 1):
-        one = blocks.select("blk", F.col("u").alias(f"x{i}"), *[F.col(c).alias(f"{c}_{i}") for c in held])
-        if tuples is not None:
-            out = tuples.join(one, "x1") if out is None else out.join(one, [f"x{i}", "blk"])
-        else:
-            out = one if out is None else out.join(one, "blk").where(F.col(f"x{i - 1}") < F.col(f"x{i}"))
-    return out.groupBy(*[f"x{i}" for i in range(1, p + 1)]).agg(*[F.sum(F.bit_count(e).cast("long")).alias(n) for n, e in sums.items()])
 
+def _given(q: int | Sequence[int]) -> list[int]:
+    qs = [q] if isinstance(q, int) else list(q)
+    if min(qs) < 1:
+        raise ValueError("q must be positive")
+    return qs
 
-def _all_of(names: list[str]) -> Column:
-    return reduce(lambda a, b: a.bitwiseAND(b), [F.col(n) for n in names])
 
+def _totals(t: DataFrame, runs: DataFrame, qs: Sequence[int], variance: bool) -> DataFrame:
+    """(seed, q, estimate[, var]): sums over tuples; var leaves out what tuples share."""
+    sums = [F.sum(f"k{q}").alias(f"k{q}") for q in qs]
+    if variance:
+        mu, s2 = F.greatest("f", F.lit(0.0)), F.greatest("s2", F.lit(0.0))
+        sums += [F.sum(normal_variance(mu, s2, q)).alias(f"v{q}") for q in qs]
+    total = runs.join(t.groupBy("seed").agg(*sums), "seed", "left")
+    cell = lambda q: F.struct(F.lit(q).alias("q"), F.coalesce(f"k{q}", F.lit(0.0)).alias("estimate"), *([F.coalesce(f"v{q}", F.lit(0.0)).alias("var")] if variance else []))
+    return total.select("seed", F.explode(F.array(*[cell(q) for q in qs])).alias("e")).select("seed", "e.*")
 
-def common_neighbours(blocks: DataFrame, p: int, bits: str = "t") -> DataFrame:
-    """x1..xp and w, the number of common neighbours, for every tuple."""
-    return tuple_sums(blocks, p, {"w": _all_of([f"{bits}_{i}" for i in range(1, p + 1)])})
 
+def tuple_classes(g: BipartiteGraph, p: int, eps: float, noise: Noise) -> DataFrame:
+    """seed, s0..sp, n of the noisy graph."""
+    return curator.tuple_classes(released(randomize(g, eps, noise), "noisy"), p, g.n1, g.n2)
+
+
+def estimates(g: BipartiteGraph, p: int, q: int | Sequence[int], budget: Budget, noise: Noise, methods: Sequence[str] | dict[str, Method] = tuple(METHODS), side: str = "upper", tau: int | str | None = "default", sample: str = "tuples", moments: str = "hermite", scale_exponent: str = "proper", cumulant_fix: bool = False, degree_var_fix: bool = False, nonneg: bool = False, variance: bool = False) -> DataFrame:
+    """(seed, method, q, estimate[, var]): methods by name, or multi-round ones given in full. One pass over tuples serves the one-round methods, one the others."""
+    qs, spark, runs = _given(q), g.edges.sparkSession, noise.runs(g.edges.sparkSession)
+    if p < 1:
+        raise ValueError("p must be positive")
+    if not isinstance(methods, dict):
+        methods = {m: METHODS[m] for m in methods}
+    if any(side_of(side, g.n1, g.n2, p, k) == "lower" for k in qs):
+        out = None
+        for k in qs:
+            if side_of(side, g.n1, g.n2, p, k) == "lower":
+                one = estimates(g.swapped(), k, p, budget, noise, methods, "upper", tau, sample, moments, scale_exponent, cumulant_fix, degree_var_fix, nonneg, variance).withColumn("q", F.lit(k))
+            else:
+                one = estimates(g, p, k, budget, noise, methods, "upper", tau, sample, moments, scale_exponent, cumulant_fix, degree_var_fix, nonneg, variance)
+            out = one if out is None else out.unionByName(one)
+        return out
+    if cumulant_fix and (p != 2 or qs != [3] or any(m and m.by_degree(p) for m in methods.values())):
+        raise ValueError("the third cumulant is known for p = 2, q = 3 and a centre that the noisy degrees do not choose")
+    schema = "seed long, method string, q int, estimate double" + (", var double" if variance else "")
+    if p > g.n1:
+        return spark.createDataFrame([(s, m, k, 0.0, *([0.0] if variance else [])) for s in noise.seeds for m in methods for k in qs], schema)
+    tuples, scale = _chosen(g, p, tau, sample, noise)
+    rows: list[tuple] = []
+
+    def take(found: DataFrame, method: str, scale: float = 1.0):
+        for r in found.collect():  # a row per run and q
+            value = r["estimate"] * scale
+            rows.append((r["seed"], method, r["q"], max(0.0, value) if nonneg else value, *([float(r["var"]) if "var" in found.columns else None] if variance else [])))
+
+    if one_round := [m for m, how in methods.items() if how is None]:
+        noisy = released(randomize(g, budget.eps, noise), "noisy")
+        classes = released(curator.tuple_classes(noisy, p, g.n1, g.n2, tuples), "classes")
+        for m in one_round:
+            take(curator.plugged_in(classes, runs, p, qs) if m == "noisy_plugin" else curator.debiased(classes, runs, p, qs, budget.eps), m, scale)
+        dropped(noisy, classes)
+    if rounds := {m: how for m, how in methods.items() if how is not None}:
+        e0, e1, _ = budget.parts
+        degrees = released(noisy_degrees(g, e0, noise), "degrees")
+        noisy = released(randomize(g, e1, noise, max(how.copies for how in rounds.values())), "noisy")
+        needs = [vertex_side.needed(p, how.kind, how.by_degree(p)) for how in rounds.values()]
+        centres, sizes = sorted({c for n in needs for c in n[0]}), sorted({k for n in needs for k in n[1]})
+        sent = vertex_side.reports(g, noisy, p, budget, noise, centres, sizes, scale_exponent, tuples)
+        for m, how in rounds.items():
+            t = curator.tuple_estimates(sent, degrees, p, budget, how.kind, how.copies, how.centre, how.covariance, how.subsets, how.clip_variance)
+            if cumulant_fix:
+                t = t.join(curator.third_cumulant(sent, degrees, budget, how.kind, how.copies), ["seed", "x1", "x2"])
+            spread = curator.degree_spread(p, budget, how.kind, how.copies) if degree_var_fix else 0.0
+            t = with_moments(t, qs, moments, spread)
+            if cumulant_fix:
+                t = t.withColumn("k3", F.col("k3") - F.col("cum3") / 6)
+            take(_totals(t, runs, qs, variance), m, scale)
+        dropped(sent, noisy, degrees)
+    if tuples is not None:
+        dropped(tuples)
+    return spark.createDataFrame(rows, schema)
+
+
+def _one(name: str, how: Method | None, g: BipartiteGraph, p: int, q: int | Sequence[int], budget: Budget, noise: Noise, **options) -> DataFrame:
+    """The estimate alone for one run and one q; with more of either, a row for each."""
+    out = estimates(g, p, q, budget, noise, {name: how}, **options).drop("method")
+    keys = ([] if isinstance(noise.seed, int) else ["seed"]) + ([] if isinstance(q, int) else ["q"])
+    return out.select(*keys, "estimate", *(["var"] if "var" in out.columns else []))
+
+
+def noisy_plugin(g: BipartiteGraph, p: int, q: int, eps: float, noise: Noise, **options) -> DataFrame:
+    """The noisy graph counted as if it were true: biased."""
+    return _one("noisy_plugin", None, g, p, q, Budget(eps), noise, **options)
 
-def exact_by_tuple(g: BipartiteGraph, p: int, q: int) -> DataFrame:
-    """x1..xp, w >= q: grown one vertex at a time over shared neighbours, so that tuples below q are dropped early."""
-    e = released(g.edges, "edges")
-    rows = e.select(F.col("u").alias("x1"), "v")
-    for i in range(2, p + 1):
-        keys = [f"x{j}" for j in range(1, i + 1)]
-        rows = rows.join(e.select(F.col("u").alias(f"x{i}"), "v"), "v").where(F.col(f"x{i - 1}") < F.col(f"x{i}"))
-        w = rows.groupBy(*keys).agg(F.count("*").alias("w")).where(F.col("w") >= q)
-        rows = rows.join(w.drop("w"), keys) if i < p else w
-    return rows if p > 1 else rows.groupBy("x1").agg(F.count("*").alias("w")).where(F.col("w") >= q)
 
+def one_round_debias(g: BipartiteGraph, p: int, q: int, eps: float, noise: Noise, **options) -> DataFrame:
+    """Unbiased count from the noisy graph's histogram of sets by edges."""
+    return _one("one_round_debias", None, g, p, q, Budget(eps), noise, **options)
 
-def exact(g: BipartiteGraph, p: int, q: int, side: str = "auto") -> DataFrame:
-    """One row: n. side `auto` walks the layer with fewer paths between tuples."""
-    if side == "auto":
-        paths = lambda c, k: g.edges.groupBy(c).count().agg(F.sum(choose(F.col("count"), k))).first()[0] or 0
-        side = "upper" if paths("v", p) <= paths("u", q) else "lower"
-    t, n = (exact_by_tuple(g, p, q), q) if side == "upper" else (exact_by_tuple(g.swapped(), q, p), p)
-    return t.agg(F.coalesce(F.sum(choose(F.col("w"), n)), F.lit(0)).cast("decimal(38,0)").alias("n"))
 
+def _rounds(kind: str, copies: int):
+    def run(g: BipartiteGraph, p: int, q: int, budget: Budget, noise: Noise, centre: str | None = None, copies: int = copies, covariance: bool = True, subsets: str = "proper", clip_variance: bool = False, **options) -> DataFrame:
+        return _one("rounds", Method(kind, copies, centre, covariance, subsets, clip_variance), g, p, q, budget, noise, **options)
 
-def noisy_plugin(g: BipartiteGraph, p: int, q: int, eps: float, noise: Noise) -> DataFrame:
-    """The noisy graph counted as if it were true: biased."""
-    w = common_neighbours(randomize(g, eps, noise, true_bits=False), p, "a1")
-    return w.agg(F.coalesce(F.sum(choose(F.col("w"), q)), F.lit(0)).cast("double").alias("estimate"))
+    return run
 
 
-def tuple_classes(g: BipartiteGraph, p: int, eps: float, noise: Noise) -> DataFrame:
-    """s0..sp, n: lower vertices with k noisy links to a tuple, and how many tuples have these counts."""
-    subsets = [y for k in range(1, p + 1) for y in combinations(range(1, p + 1), k)]
-    t = tuple_sums(released(randomize(g, eps, noise, true_bits=False), "noisy"), p, {"c" + "".join(map(str, y)): _all_of([f"a1_{i}" for i in y]) for y in subsets})
-    by_size = [F.lit(g.n2)] + [sum((F.col("c" + "".join(map(str, y))) for y in subsets if len(y) == k), F.lit(0)) for k in range(1, p + 1)]
-    exactly = [sum((by_size[j] * ((-1) ** (j - k) * comb(j, k)) for j in range(k, p + 1)), F.lit(0)).alias(f"s{k}") for k in range(p + 1)]
-    return t.select(*exactly).groupBy(*[f"s{k}" for k in range(p + 1)]).agg(F.count("*").alias("n"))
+#: One vertex of a tuple reports; each does and they are averaged; the same over two noisy graphs.
+single_centre, all_centre, all_centre_dual = _rounds("single", 1), _rounds("average", 1), _rounds("average", 2)
 
 
-def motif_histogram(classes: DataFrame, p: int, q: int) -> DataFrame:
-    """(i, n): sets of p upper and q lower vertices by their number of noisy links."""
-    ways = [w for w in product(range(q + 1), repeat=p + 1) if sum(w) == q]
-    each = F.array(*[F.struct(F.lit(sum(k * x for k, x in enumerate(w))).alias("i"), reduce(lambda a, b: (a * b).cast("decimal(38,0)"), [choose(F.col(f"s{k}"), x) for k, x in enumerate(w)], F.col("n").cast("decimal(38,0)")).alias("n")) for w in ways])
-    return classes.select(F.explode(each).alias("m")).groupBy("m.i").agg(F.sum("m.n").cast("decimal(38,0)").alias("n"))
+def local_count_report(g: BipartiteGraph, q: int, budget: Budget, noise: Noise, most_degree: int) -> DataFrame:
+    """(seed, estimate) of the (2, q) count when every vertex reports its own local count: noise by the worst case of a list."""
+    found = vertex_side.local_counts(g, q, budget, noise, most_degree)
+    return found.groupBy("seed").agg(F.sum("f").alias("estimate"))
 
 
-def one_round_debias(g: BipartiteGraph, p: int, q: int, eps: float, noise: Noise) -> DataFrame:
-    """Unbiased count from the noisy graph's histogram of sets by edges."""
-    h = [0] * (p * q + 1)
-    for row in motif_histogram(tuple_classes(g, p, eps, noise), p, q).collect():  # pq + 1 rows
-        h[row["i"]] = int(row["n"])
-    return g.edges.sparkSession.createDataFrame([(last_entry(h, p, q, eps),)], "estimate double")
-
-
-def plugin_expectation(histogram: list[int], p: int, q: int, eps: float) -> float:
-    """What the plug-in counts on average, from the true histogram."""
-    return sum(h * row[-1] for h, row in zip(histogram, transition_matrix(p, q, Channel(eps).flip), strict=True))
-
-
-def reports(g: BipartiteGraph, p: int, budget: Budget, noise: Noise, copies: int = 1, scale_exponent: str = "proper", tuples: DataFrame | None = None) -> DataFrame:
-    """One row per tuple: r_<c>_<Y> is vertex c's report on its common neighbours with the vertices Y, d_<c> its noisy degree."""
-    e0, e1, e2 = budget.parts
-    gamma = Channel(e1).gamma
-    places = range(1, p + 1)
-    name = lambda c, y, z=(): f"n_{c}_{''.join(map(str, y))}_{''.join(map(str, z))}"
-    rest = lambda c: [y for k in range(p) for y in combinations([j for j in places if j != c], k)]
-    sums = {name(c, y, z): _all_of([f"t_{c}", *[f"a{k}_{j}" for j, k in zip(y, z, strict=True)]]) for c in places for y in rest(c) for z in product(range(1, copies + 1), repeat=len(y))}
-    t = tuple_sums(released(randomize(g, e1, noise, copies), "noisy"), p, sums, tuples)
-    degrees = released(noisy_degrees(g, e0, noise), "degrees")
-    for c in places:
-        t = t.join(degrees.select(F.col("u").alias(f"x{c}"), F.col("d").alias(f"d_{c}")), f"x{c}")
-    mean = lambda c, y: sum((F.col(name(c, y, z)) for z in product(range(1, copies + 1), repeat=len(y))), F.lit(0)) / copies ** len(y)
-    out = []
-    for c in places:
-        for y in rest(c):
-            value = sum(((1 - gamma) ** (len(y) - k) * (2 * gamma - 1) ** k * mean(c, s) for k in range(len(y) + 1) for s in combinations(y, k)), F.lit(0.0))
-            power = len(y) + (1 if scale_exponent == "printed" and len(y) == p - 1 else 0)
-            draw = noise.laplace(gamma**power / e2, "report", F.col(f"x{c}"), *[F.col(f"x{j}") for j in y])
-            out.append((value + draw).alias(f"r_{c}_{''.join(map(str, y))}"))
-    return t.select(*[f"x{c}" for c in places], *[f"d_{c}" for c in places], *out)
-
-
-def tuple_estimates(r: DataFrame, p: int, budget: Budget, method: str, copies: int = 1, centre: str | None = None, covariance: bool = True) -> DataFrame:
-    """x1..xp, f and s2 from the reports. method `single` or `average`; centre `lowest_id` or `min_noisy_degree`."""
-    _, e1, e2 = budget.parts
-    gamma, theta = Channel(e1).gamma, Channel(e1).theta / copies
-    places = list(range(1, p + 1))
-    centre = centre or ("lowest_id" if p == 2 else "min_noisy_degree")
-    key = lambda y: "".join(map(str, sorted(y)))
-    report = lambda c, y: F.col(f"r_{c}_{key(y)}")
-    others = lambda c: tuple(j for j in places if j != c)
-    by_degree = method == "single" and centre == "min_noisy_degree"
-
-    def variance(c: int) -> Column:
-        # a degree that also chose the centre is too small on average, so a fresh report takes its place
-        degree = report(c, ()) if by_degree else F.col(f"d_{c}")
-        terms = [theta ** (p - 1 - k) * (degree if k == 0 else report(c, y)) for k in range(p - 1) for y in combinations(others(c), k)]
-        return sum(terms, F.lit(2 * gamma ** (2 * p - 2) / e2**2))
-
-    f, s2 = {c: report(c, others(c)) for c in places}, {c: variance(c) for c in places}
-    if method == "single":
-        if by_degree:
-            low = F.least(*[F.struct(F.col(f"d_{c}").alias("d"), F.lit(c).alias("c")) for c in places])["c"]
-            pick = lambda m: F.element_at(F.array(*[m[c] for c in places]), low)
-        else:
-            pick = lambda m: m[1]
-        return r.select(*[f"x{c}" for c in places], pick(f).alias("f"), pick(s2).alias("s2"))
-    total = sum(s2.values(), F.lit(0.0))
-    if covariance:
-        for i, j in combinations(places, 2):
-            free = [k for k in places if k not in (i, j)]
-            for k in range(p - 2):
-                for y in combinations(free, k):
-                    group = sorted((i, j, *y))
-                    common = sum((report(c, [x for x in group if x != c]) for c in group), F.lit(0.0)) / len(group)
-                    total = total + 2 * theta ** (p - 2 - k) * common
-    return r.select(*[f"x{c}" for c in places], (sum(f.values(), F.lit(0.0)) / p).alias("f"), (total / p**2).alias("s2"))
-
-
-def third_cumulant(r: DataFrame, budget: Budget, method: str, copies: int = 1) -> DataFrame:
-    """x1, x2 and k3, the estimated third cumulant of a pair's f: a cell's skew times (degree - 2 common neighbours)."""
-    theta = Channel(budget.parts[1]).theta / copies**2
-    one, two = (theta * (F.col(f"d_{c}") - 2 * F.col(f"r_{c}_{o}")) for c, o in ((1, 2), (2, 1)))
-    return r.select("x1", "x2", (one if method == "single" else (one + two) / 8).alias("k3"))
-
-
-def _estimate(g, p, q, budget: Budget, noise: Noise, method: str, copies: int, moments: str, tau: int | None, cumulant_fix: bool, scale_exponent: str = "proper", **options) -> DataFrame:
-    if cumulant_fix and (p, q) != (2, 3):
-        raise ValueError("the third cumulant is known for p = 2 and q = 3 only")
-    all_of = comb(g.n1, p)
-    sampled = tau is not None and tau < all_of
-    tuples = released(sample_tuples(g.edges.sparkSession, g.n1, p, tau, noise), "tuples") if sampled else None
-    r = reports(g, p, budget, noise, copies, scale_exponent, tuples)
-    value = choose_moment(F.col("f"), F.col("s2"), q, moments)
-    if cumulant_fix:
-        r = released(r, "reports")
-        t = tuple_estimates(r, p, budget, method, copies, **options).join(third_cumulant(r, budget, method, copies), ["x1", "x2"])
-        value = value - F.col("k3") / 6
-    else:
-        t = tuple_estimates(r, p, budget, method, copies, **options)
-    return t.agg((F.coalesce(F.sum(value), F.lit(0.0)) * (all_of / tau if sampled else 1.0)).alias("estimate"))
-
-
-def single_centre(g, p, q, budget: Budget, noise: Noise, centre: str | None = None, copies: int = 1, moments: str = "hermite", scale_exponent: str = "proper", tau: int | None = None, cumulant_fix: bool = False) -> DataFrame:
-    """tau: so many sampled tuples instead of all. cumulant_fix: takes the skew of the reports off at p = 2, q = 3, with the lowest id as centre."""
-    if cumulant_fix and centre not in (None, "lowest_id"):
-        raise ValueError("the fix needs a centre that the noisy degrees do not choose")
-    return _estimate(g, p, q, budget, noise, "single", copies, moments, tau, cumulant_fix, scale_exponent, centre=centre)
-
-
-def all_centre(g, p, q, budget: Budget, noise: Noise, copies: int = 1, moments: str = "hermite", covariance: bool = True, tau: int | None = None, cumulant_fix: bool = False) -> DataFrame:
-    return _estimate(g, p, q, budget, noise, "average", copies, moments, tau, cumulant_fix, covariance=covariance)
-
-
-def all_centre_dual(g, p, q, budget: Budget, noise: Noise, **options) -> DataFrame:
-    return all_centre(g, p, q, budget, noise, copies=2, **options)
+def combine_sides(g: BipartiteGraph, p: int, q: int, budget: Budget, noise: Noise, method: str = "all_centre_dual", **options) -> DataFrame:
+    """(seed, q, estimate, var): tuples of either layer, each with half of the budget, averaged by inverse variance."""
+    half = Budget(budget.eps / 2, budget.shares, budget.reports)
+    a, b = (estimates(g, p, q, half, noise, [method], side, variance=True, **options) for side in ("upper", "lower"))
+    return curator.combined(a, b)
