@@ -28,12 +28,17 @@ def words_of(p: int) -> int:
     return WORDS.get(p, 2)
 
 
-def pack(g: BipartiteGraph, runs: DataFrame | None = None) -> DataFrame:
-    """([seed,] u, blk, t): every word of every upper vertex, empty ones too. Edges with a column `seed` are a graph for each run."""
-    spark, blocks = g.edges.sparkSession, -(-g.n2 // 64)
-    keys = ["seed", "u", "blk"] if "seed" in g.edges.columns else ["u", "blk"]
+def true_words(g: BipartiteGraph) -> DataFrame:
+    """([seed,] u, blk, t): the words with an edge. Edges with a column `seed` are a graph for each run."""
+    seed = ["seed"] if "seed" in g.edges.columns else []
     bit = F.expr("shiftleft(1L, cast(v % 64 as int))")
-    true = g.edges.withColumn("blk", F.floor(F.col("v") / 64)).groupBy(*keys).agg(F.bit_or(bit).alias("t"))
+    return g.edges.withColumn("blk", F.floor(F.col("v") / 64)).groupBy(*seed, "u", "blk").agg(F.bit_or(bit).alias("t"))
+
+
+def pack(g: BipartiteGraph, runs: DataFrame | None = None) -> DataFrame:
+    """([seed,] u, blk, t): every word of every upper vertex, empty ones too."""
+    spark, blocks, true = g.edges.sparkSession, -(-g.n2 // 64), true_words(g)
+    keys = [c for c in ("seed", "u", "blk") if c in true.columns]
     grid = spark.range(g.n1 * blocks).select(F.floor(F.col("id") / blocks).alias("u"), (F.col("id") % blocks).alias("blk"))
     if runs is not None:
         grid = grid.crossJoin(F.broadcast(runs))  # a row per run, given by the caller

@@ -41,7 +41,7 @@ def exact_by_tuple(g: BipartiteGraph, p: int, q: int, heavy: int = HEAVY) -> Dat
 
 def common_neighbours(g: BipartiteGraph, p: int, tuples: DataFrame | None = None) -> DataFrame:
     """seed, x1..xp, w: common neighbours of all p-tuples, or those given, zeros too."""
-    narrow = pack(g) if "seed" in g.edges.columns else pack(g).withColumn("seed", F.lit(0).cast("long"))
+    narrow = pack(g, g.edges.select("seed").distinct()) if "seed" in g.edges.columns else pack(g).withColumn("seed", F.lit(0).cast("long"))
     wide = released(widen(narrow, p), "true-wide")
     return tuple_sums(wide, p, {"w": [("t", i) for i in range(1, p + 1)]}, g.n1, tuples)
 

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from edgeveil.functions.channel import Budget, Channel, choose_float, sensitivity
 from edgeveil.functions.noise import Noise
-from edgeveil.operators.blocks import BROADCAST_BYTES, pack, tuple_sums, widen, words_of
+from edgeveil.operators.blocks import BROADCAST_BYTES, pack, true_words, tuple_sums, widen, words_of
 from edgeveil.sources.graphs import BipartiteGraph, dropped, released
 
 STREAMS = ("upper", "lower")
@@ -65,7 +65,7 @@ def reports(g: BipartiteGraph, noisy: DataFrame, p: int, budget: Budget, noise:
                 for s in combinations(y, k):
                     for z in product(range(1, copies + 1), repeat=k):
                         sums[name(c, s, z)] = [("t", c), *[(f"a{x}", j) for j, x in zip(s, z, strict=True)]]
-    true = pack(g).where("t <> 0")
+    true = true_words(g)
     lists = noisy.join(true, [c for c in ("seed", "u", "blk") if c in true.columns], "left").fillna(0, ["t"])
     bytes_ = g.n1 * (-(-g.n2 // 64) + words_of(p)) * 8 * (1 + copies) * len(noise.seeds)
     lists = released(widen(lists, p), "private-lists")
@@ -94,7 +94,7 @@ def local_counts(g: BipartiteGraph, q: int, budget: Budget, noise: Noise, most_d
     _, e1, e2 = budget.parts
     gamma = Channel(e1).gamma
     noisy = released(randomize(g, e1, noise), "noisy")
-    lists = released(widen(noisy.join(pack(g).where("t <> 0"), ["u", "blk"], "left").fillna(0, ["t"]), 2), "private-lists")
+    lists = released(widen(noisy.join(true_words(g), ["u", "blk"], "left").fillna(0, ["t"]), 2), "private-lists")
     t = tuple_sums(lists, 2, {"ones": [("t", 1), ("a1", 2)], "d": [("t", 1)]}, g.n1)
     zeros = F.col("d") - F.col("ones")
     value = sum((choose_float(F.col("ones"), a) * gamma**a * choose_float(zeros, q - a) * (1 - gamma) ** (q - a) for a in range(q + 1)), F.lit(0.0))

@@ -209,9 +209,9 @@ _add("density_ratio_hour", lambda s, d: measures.density_ratio(load(s, d, "hour"
 _add("time_cost_ret", lambda s, d: (lambda g: s.createDataFrame([(p, m, float(x)) for p in (2, 3) for m, x in measures.time_cost(p, 3, g.n1, g.n2, g.edges.count(), BUDGET).items()], "p int, method string, steps double"))(load(s, d, "ret")))
 
 # experiments
+for _r in ("hour", "nation"):
+    _add(f"eps_sweep_2q_{_r}", lambda s, d, r=_r: sweep(load(s, d, r), 2, (2, 3, 4), [Budget(e) for e in SWEEP], ALL).select("eps", "graph_share", "method", "seed", "q", *rounded(F.col("estimate"))), replay.grid(_r, 2, (2, 3, 4), [Budget(e) for e in SWEEP], ALL))
 for _r in ("hour", "nation", "bulk", "ret"):
-    _run = lambda s, d, r=_r: sweep(load(s, d, r), 2, (2, 3, 4), [Budget(e) for e in SWEEP], ALL).select("eps", "graph_share", "method", "seed", "q", *rounded(F.col("estimate")))
-    _add(f"eps_sweep_2q_{_r}", _run, replay.grid(_r, 2, (2, 3, 4), [Budget(e) for e in SWEEP], ALL) if _r in ("hour", "nation") else None)
     _add(f"eps_errors_2q_{_r}", lambda s, d, r=_r: (lambda g: errors_of(sweep(g, 2, (2, 3, 4), [Budget(e) for e in SWEEP], ALL, range(1, 6), FAST), g, 2))(load(s, d, r)))
 for _r in ("nation", "hour", "ret"):
     _ms = ("noisy_plugin", *ROUNDS)
