@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, LongType, StringType, StructType
 
 SCALARS = {
     "rr_flip(eps DOUBLE) RETURNS DOUBLE": "1 / (1 + exp(eps))",
@@ -32,7 +33,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("noisy_cells", NoisyCells)
 
 
-@pandas_udf("string")
+@pandas_udf(StringType())
 def exact_choose_sum(w: pd.Series, q: pd.Series) -> str:
     """Sum of (w over q), exact whatever its size, as text."""
     return str(sum(comb(int(x), int(k)) for x, k in zip(w, q)))
@@ -45,7 +46,7 @@ def normal_quantile(u: Column) -> Column:
     return F.signum(u - 0.5) * (tail - top / bottom)
 
 
-@udtf(returnType="method: string, estimate: double")
+@udtf(returnType=StructType().add("method", StringType()).add("estimate", DoubleType()))
 class BicliqueEstimate:
     """biclique_estimate(TABLE(edges) PARTITION BY .., n1, n2, q, eps, seed): the one-round and the plug-in estimate at p = 2 of a small graph in one partition."""
 
@@ -83,7 +84,7 @@ class BicliqueEstimate:
         yield "one_round_debias", float(fair)
 
 
-@udtf(returnType="v: long, bit: int")
+@udtf(returnType=StructType().add("v", LongType()).add("bit", IntegerType()))
 class NoisyCells:
     """noisy_cells(list, n2, eps, seed): a vertex's noisy list, cell by cell."""
 

@@ -86,13 +86,17 @@ _add("aggregate_sketches", lambda s, d: _t(s, d, "lineitem").agg((F.abs(F.approx
 _add("aggregate_grouping_sets", lambda s, d: _t(s, d, "events").groupingSets([["event_type"], ["user_id"]], "event_type", "user_id").agg(F.count("*").alias("n")), "SELECT event_type, user_id, count(*) AS n FROM events GROUP BY GROUPING SETS ((event_type), (user_id))")
 
 # windows, top-k, sets, subqueries, samples
-_w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-_add("window_running_events", lambda s, d: _t(s, d, "events").select("event_id", F.sum(F.lit(1)).over(_w.rowsBetween(Window.unboundedPreceding, 0)).alias("nth"), F.lag("event_id").over(_w).alias("before"), F.lead("event_type").over(_w).alias("then")),
+
+
+def _by_user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+_add("window_running_events", lambda s, d: _t(s, d, "events").select("event_id", F.sum(F.lit(1)).over(_by_user().rowsBetween(Window.unboundedPreceding, 0)).alias("nth"), F.lag("event_id").over(_by_user()).alias("before"), F.lead("event_type").over(_by_user()).alias("then")),
      "SELECT event_id, CAST(sum(1) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS nth, lag(event_id) OVER w AS before, lead(event_type) OVER w AS \"then\" FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 _add("window_range_last_day", lambda s, d: _t(s, d, "events").select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-86_400_000_000, 0)).alias("n")),
      "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS n FROM events")
-_r = Window.orderBy("d", "u")
-_add("window_ranks_hour", lambda s, d: _degrees(s, d).select("u", F.rank().over(Window.orderBy("d")).cast("long").alias("rank"), F.dense_rank().over(Window.orderBy("d")).cast("long").alias("dense"), F.ntile(4).over(_r).cast("long").alias("quarter"), F.round(F.percent_rank().over(Window.orderBy("d")), 9).alias("share")),
+_add("window_ranks_hour", lambda s, d: _degrees(s, d).select("u", F.rank().over(Window.orderBy("d")).cast("long").alias("rank"), F.dense_rank().over(Window.orderBy("d")).cast("long").alias("dense"), F.ntile(4).over(Window.orderBy("d", "u")).cast("long").alias("quarter"), F.round(F.percent_rank().over(Window.orderBy("d")), 9).alias("share")),
      f"{_E} SELECT u, rank() OVER (ORDER BY d) AS rank, dense_rank() OVER (ORDER BY d) AS dense, ntile(4) OVER (ORDER BY d, u) AS quarter, round(percent_rank() OVER (ORDER BY d), 9) AS share FROM dg")
 _add("top_hours_per_user", lambda s, d: _t(s, d, "events").groupBy("user_id", F.hour("ts").alias("h")).agg(F.count("*").alias("n")).withColumn("k", F.row_number().over(Window.partitionBy("user_id").orderBy(F.desc("n"), "h"))).where("k <= 3"),
      "SELECT user_id, CAST(h AS INT) AS h, n, k FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY n DESC, h) AS k FROM (SELECT user_id, hour(ts) AS h, count(*) AS n FROM events GROUP BY 1, 2)) WHERE k <= 3")
