@@ -1,24 +1,27 @@
 """Language identification with language-bitmask n-gram filters.
 
-One Bloom filter serves all languages: a slot holds a bit per language (bit-sliced), and
-the AND of the slots of an n-gram is the set of languages that contain it. A text looks up
+One Bloom filter serves all languages: a slot holds a bit per language (bit-sliced, 64
+languages to a word), and the AND of the slots of an n-gram is the set of languages that contain it. A text looks up
 its 3- and 4-grams of letters (word edges count as a blank), sums the bits per language and
 takes off the hits that the fill of each language's slice gives by chance; the language
 with the most hits left wins.
 
 A language holds an n-gram when it is about as frequent there as where it is most frequent
 (`least_share` of that rate) and was seen `least_seen` times. The filter is learned from at
-most `per_lang` labelled rows of a language, those with the smallest seeded hash of their
-id, and has a fixed size of 2 ** `bits` slots (8 bytes each), which is what is broadcast.
+most `per_lang` labelled rows of a language, those with the smallest seeded hash of id and
+text (copies of a row count once), and has a fixed size of 2 ** `bits` slots (8 bytes for
+every 64 languages), which is what is broadcast.
 
 Defined results: null text, and text with no letter, is `und` with score 0; rows with null
 lang teach nothing; with nothing to learn from all is `und`; n-grams none of which is known
 give the first learned language with score 0; repeated rows are judged alike; an empty table
-gives an empty table; other columns are not read. Texts are read whole, in pieces of `PIECE`.
+gives an empty table; other columns are not read. Texts are read whole, in pieces of `PIECE`
+cut between words (a word longer than a piece is cut inside).
 """
 
 from __future__ import annotations
 
+import re
 from functools import cache
 
 import numpy as np
@@ -26,11 +29,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgeveil.llm.common import table
+from edgeveil.llm.common import remove, table, written
 
 PER_LANG, LEAST_SEEN, LEAST_SHARE, BITS, HASHES, SEED = 2000, 3, 0.4, 20, 3, 11
 PIECE = 1 << 20
 _MIX = np.uint64(0x9E3779B97F4A7C15)
+_GAP = re.compile(r"[\W\d_]")
 
 
 @cache
@@ -38,13 +42,23 @@ def _letters() -> np.ndarray:
     return np.fromiter((chr(c).isalpha() for c in range(0x110000)), bool, 0x110000)
 
 
+def _cuts(text: str):
+    a = 0
+    while len(text) - a > 2 * PIECE:
+        gap = _GAP.search(text, a + PIECE, a + 2 * PIECE)
+        b = gap.start() if gap else a + 2 * PIECE
+        yield text[a:b]
+        a = b
+    yield text[a:]
+
+
 def grams(text: str | None) -> np.ndarray | None:
     """Hashes of the n-grams of a text; None if it has no letter."""
     if not text:
         return None
     found = []
-    for a in range(0, len(text), PIECE):
-        c = np.frombuffer(text[max(0, a - 3) : a + PIECE].lower().encode("utf-32-le", "surrogatepass"), np.uint32)
+    for part in _cuts(text):
+        c = np.frombuffer(part.lower().encode("utf-32-le", "surrogatepass"), np.uint32)
         c = np.where(_letters()[c], c, 32).astype(np.uint64)
         if not (c != 32).any():
             continue
@@ -56,10 +70,10 @@ def grams(text: str | None) -> np.ndarray | None:
             m = len(c) - n + 1
             g, inner = np.full(m, n, np.uint64), np.ones(m, bool)
             for i in range(n):
-                part = c[i : i + m]
-                g = g * np.uint64(0x110000) + part
+                one = c[i : i + m]
+                g = g * np.uint64(0x110000) + one
                 if 0 < i < n - 1:
-                    inner &= part != 32
+                    inner &= one != 32
             found.append(g[inner] * _MIX)
     if not found:
         return None
@@ -76,25 +90,39 @@ class Filter:
     """The learned filter: slots of language bits, names by bit, and the chance of a false hit by language."""
 
     def __init__(self, names: list[str], lang: np.ndarray, gram: np.ndarray, bits: int = BITS, hashes: int = HASHES):
-        if len(names) > 64:
-            raise ValueError("one filter holds 64 languages")
         self.names, self.bits, self.hashes = names, bits, hashes
-        self.table = np.zeros(1 << bits, np.uint64)
-        for s in _slots(gram, bits, hashes):
-            np.bitwise_or.at(self.table, s, np.uint64(1) << lang.astype(np.uint64))
-        self.chance = np.array([float(((self.table >> np.uint64(i)) & np.uint64(1)).mean()) ** hashes for i in range(len(names))])
+        self.planes = []
+        chance = []
+        for first in range(0, len(names), 64):
+            plane = np.zeros(1 << bits, np.uint64)
+            mine = (lang >= first) & (lang < first + 64)
+            for s in _slots(gram[mine], bits, hashes):
+                np.bitwise_or.at(plane, s, np.uint64(1) << (lang[mine] - np.uint64(first)))
+            self.planes.append(plane)
+            chance += [float(((plane >> np.uint64(i)) & np.uint64(1)).mean()) ** hashes for i in range(min(64, len(names) - first))]
+        self.chance = np.array(chance)
+
+    def languages(self, h: np.ndarray) -> list[np.ndarray]:
+        """For each 64 languages the bits of those that hold each n-gram."""
+        out = [np.full(len(h), np.uint64(0xFFFFFFFFFFFFFFFF)) for _ in self.planes]
+        for s in _slots(h, self.bits, self.hashes):
+            for mask, plane in zip(out, self.planes, strict=True):
+                mask &= plane[s]
+        return out
 
-    def predict(self, text: str | None) -> tuple[str, float]:
+    def judge(self, text: str | None) -> tuple[str, float, float]:
+        """(language, its share of all languages' hits, its share of all n-grams)."""
         h = grams(text)
         if h is None or not self.names:
-            return "und", 0.0
-        mask = np.full(len(h), np.uint64(0xFFFFFFFFFFFFFFFF))
-        for s in _slots(h, self.bits, self.hashes):
-            mask &= self.table[s]
-        hits = np.array([int(((mask >> np.uint64(i)) & np.uint64(1)).sum()) for i in range(len(self.names))], float)
+            return "und", 0.0, 0.0
+        masks = self.languages(h)
+        hits = np.array([int(((masks[i // 64] >> np.uint64(i % 64)) & np.uint64(1)).sum()) for i in range(len(self.names))], float)
         left = np.maximum(0.0, (hits - len(h) * self.chance) / np.maximum(1e-9, 1 - self.chance))
         best = int(left.argmax())
-        return self.names[best], float(left[best] / left.sum()) if left.sum() > 0 else 0.0
+        return self.names[best], float(left[best] / left.sum()) if left.sum() > 0 else 0.0, float(left[best] / max(1, len(h)))
+
+    def predict(self, text: str | None) -> tuple[str, float]:
+        return self.judge(text)[:2]
 
 
 def _count(batches):
@@ -111,29 +139,38 @@ def _count(batches):
 
 def learn(labelled: DataFrame, per_lang: int = PER_LANG, least_seen: int = LEAST_SEEN, least_share: float = LEAST_SHARE) -> Filter:
     """labelled(doc_id, text, lang) -> Filter."""
-    nth = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64(F.lit(SEED), "doc_id"), "doc_id"))
-    chosen = labelled.where("lang is not null").select("doc_id", "lang").withColumn("nth", nth).where(F.col("nth") <= per_lang).drop("nth")
-    sample = labelled.select("doc_id", "lang", "text").join(chosen.distinct(), ["doc_id", "lang"])
+    rows = labelled.where("lang is not null").select("lang", "text", F.xxhash64(F.lit(SEED), "doc_id", "text").alias("h"))
+    # a share of each language that holds about four times the rows wanted; a row per language, as the filter has
+    rows_of = rows.groupBy("lang").agg(F.count("*").alias("rows"))
+    few = F.shiftrightunsigned("h", 11) < F.lit(float(1 << 53)) * F.least(F.lit(1.0), 4.0 * per_lang / F.col("rows"))
+    some = rows.join(F.broadcast(rows_of), "lang").where(few).groupBy("lang", "h").agg(F.first("text").alias("text"))
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
+    sample = some.withColumn("nth", nth).where(F.col("nth") <= per_lang)
     counts = sample.select("lang", "text").mapInArrow(_count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    rate = F.col("n") / F.sum("n").over(Window.partitionBy("lang"))
-    counts = counts.withColumn("rate", rate).withColumn("top", F.max("rate").over(Window.partitionBy("gram")))
-    rows = counts.where((F.col("n") >= least_seen) & (F.col("rate") >= least_share * F.col("top"))).select("lang", "gram").toPandas()
+    counts = written(counts, "langid-grams")
+    total = counts.groupBy("lang").agg(F.sum("n").alias("all"))
+    counts_ = counts.join(F.broadcast(total), "lang").withColumn("rate", F.col("n") / F.col("all"))
+    top = counts_.groupBy("gram").agg(F.max("rate").alias("top"))
+    kept = counts_.where(F.col("n") >= least_seen).join(top, "gram").where(F.col("rate") >= least_share * F.col("top"))
+    rows = kept.select("lang", "gram").toPandas()  # of per_lang texts a language
+    remove(labelled.sparkSession, counts)
     names = sorted(rows["lang"].unique().tolist())
     place = {x: i for i, x in enumerate(names)}
     return Filter(names, rows["lang"].map(place).to_numpy(np.uint64), rows["gram"].to_numpy(np.int64).view(np.uint64))
 
 
 def identify(docs: DataFrame, model: Filter, text: str = "text") -> DataFrame:
-    """docs with lang_pred string and score double behind its columns (`text` is read, all columns stay)."""
+    """docs with lang_pred string, score and known double (its shares of all hits and of all n-grams) behind its columns; `text` is read, all columns stay."""
     held = docs.sparkSession.sparkContext.broadcast(model)
     from pyspark.sql.types import DoubleType, StringType, StructType
 
     def run(batches):
         for b in batches:
-            got = [held.value.predict(t) for t in b.column(b.schema.get_field_index(text)).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[*b.schema.names, "lang_pred", "score"])
+            got = [held.value.judge(t) for t in b.column(b.schema.get_field_index(text)).to_pylist()]
+            more = [pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64()), pa.array([g[2] for g in got], pa.float64())]
+            yield pa.RecordBatch.from_arrays([*b.columns, *more], names=[*b.schema.names, "lang_pred", "score", "known"])
 
-    return docs.mapInArrow(run, StructType([*docs.schema.fields]).add("lang_pred", StringType()).add("score", DoubleType()))
+    return docs.mapInArrow(run, StructType([*docs.schema.fields]).add("lang_pred", StringType()).add("score", DoubleType()).add("known", DoubleType()))
 
 
 def held_out():
