@@ -24,7 +24,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgeveil.llm.common import WORD, table, written
+from edgeveil.llm.common import WORD, numbered, table, written
 
 WEIGHTS, SHARE, MOST, SEED = (5, 2, 1), 1.5, 2, 7
 #: Rows of one cell above which it is cut by hash range.
@@ -65,11 +65,10 @@ def expected_copies(docs: DataFrame, weights=WEIGHTS, share=SHARE, most=MOST, se
     plan = plan.drop("source")
 
     cells = sized.groupBy("sk", "size").agg(F.count("*").alias("n"))
-    # at most rows / slice_rows of them, so small enough to send to every task
     hot = cells.where(F.col("n") > slice_rows).select("sk", "size", F.ceil(F.col("n") / slice_rows).alias("cuts"))
     head = F.conv(F.substring("key", 1, 8), 16, 10).cast("long")
     cut = F.floor(head * F.coalesce("cuts", F.lit(1)) / F.lit(1 << 32)).cast("long")
-    rows = sized.join(F.broadcast(hot), ["sk", "size"], "left").withColumn("cut", cut).drop("cuts")
+    rows = sized.join(hot, ["sk", "size"], "left").withColumn("cut", cut).drop("cuts")
     slices = rows.groupBy("sk", "size", "cut").agg(F.count("*").alias("n"))
     along = Window.partitionBy("sk").orderBy("size", "cut").rowsBetween(Window.unboundedPreceding, -1)
     slices = slices.select("sk", "size", "cut", F.coalesce(F.sum("n").over(along), F.lit(0)).alias("before")).join(plan, "sk")
@@ -86,9 +85,10 @@ def mix(docs: DataFrame, **options) -> DataFrame:
 
     docs must be a plain read of a table: a row is known by its place in the read.
     """
-    counts = expected_copies(docs, **options).where("copies > 0").select(F.col("rid").alias("__ev_rid"), F.col("copies").alias("__ev_n"))
-    out = docs.withColumn("__ev_rid", F.monotonically_increasing_id()).join(counts, "__ev_rid")
-    return out.withColumn("__ev_i", F.explode(F.sequence(F.lit(1), F.col("__ev_n").cast("int")))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    counts = written(expected_copies(docs, **options).where("copies > 0").select("rid", F.col("copies").cast("int").alias("n")), "mix-copies")
+    # the counts are the side that is held by hash, 12 bytes a row, so that no text is sorted
+    out = numbered(docs).join(counts.hint("shuffle_hash"), "rid")
+    return out.select("rec", F.explode(F.sequence(F.lit(1), "n")).alias("i")).select("rec.*")
 
 
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
