@@ -257,9 +257,9 @@ def normality(s: SparkSession, d: str, recipe: str = "ret", method: str = "all_c
     return z.select(F.floor((F.col("d1") + F.col("d2")) * buckets / top).alias("bucket"), "z")
 
 
-_add("normality_shape_ret", lambda s, d: diagnostics.shape(normality(s, d)).select("bucket", "n", *[F.round(c, 5).alias(c) for c in ("mean", "sd", "skew", "excess")]),
+_add("normality_shape_ret", lambda s, d: diagnostics.shape(normality(s, d)).where("n >= 30").select("bucket", "n", *[F.round(c, 5).alias(c) for c in ("mean", "sd", "skew", "excess")]),
      f"""{replay.tuples('ret', METHODS['all_centre'], 2, BUDGET)}, deg AS (SELECT u, sum(t) AS d FROM cell GROUP BY u), tw AS (SELECT a.u AS x1, b.u AS x2, sum(a.t * b.t) AS w FROM cell a JOIN cell b ON a.v = b.v AND a.u < b.u GROUP BY 1, 2),
 z AS (SELECT CAST(floor((g1.d + g2.d) * 4 / CAST((SELECT 2 * max(d) + 1 FROM deg) AS DOUBLE)) AS BIGINT) AS bucket, (f - w) / sqrt(s2) AS z FROM fs JOIN tw ON fs.x1 = tw.x1 AND fs.x2 = tw.x2 JOIN deg g1 ON g1.u = fs.x1 JOIN deg g2 ON g2.u = fs.x2 WHERE s2 > 0),
 c AS (SELECT z.bucket, z.z - m.mean AS y, m.mean FROM z JOIN (SELECT bucket, avg(z) AS mean FROM z GROUP BY bucket) m ON m.bucket = z.bucket)
-SELECT bucket, count(*) AS n, round(max(mean), 5) AS mean, round(sqrt(sum(y * y) / (count(*) - 1)), 5) AS sd, round(avg(y * y * y) / power(avg(y * y), {replay.d(1.5)}), 5) AS skew, round(avg(power(y, 4)) / power(avg(y * y), 2) - 3, 5) AS excess FROM c GROUP BY bucket""")
+SELECT bucket, count(*) AS n, round(max(mean), 5) AS mean, round(sqrt(sum(y * y) / (count(*) - 1)), 5) AS sd, round(avg(y * y * y) / power(avg(y * y), {replay.d(1.5)}), 5) AS skew, round(avg(power(y, 4)) / power(avg(y * y), 2) - 3, 5) AS excess FROM c GROUP BY bucket HAVING count(*) >= 30""")
 _add("normality_quantiles_ret", lambda s, d: diagnostics.quantiles(normality(s, d)))
