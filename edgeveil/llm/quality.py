@@ -23,8 +23,13 @@ from edgeveil.llm.common import BLANKS, let, table, words_of
 LEAST_WORDS, MOST_REPEATED, MOST_LOST = 50, 50, 0.5
 #: A line that is text ends in one of these, quotes and brackets aside.
 CLOSING = r"""[.!?:;…。！？]["'”’»)\]]*\s*$"""
-#: Phrases of page furniture.
-BOILERPLATE = r"(?i)\b(accept (all )?cookies|cookie policy|privacy policy|terms of (use|service)|all rights reserved|enable javascript|lorem ipsum|sign (in|up)|log in|subscribe to|newsletter|share (this|on)|click here|read more|back to top|skip to content|powered by)\b"
+#: Phrases of page furniture in English, French, German and Spanish (a dot stands for a letter with an accent).
+BOILERPLATE = (
+    r"(?i)\b(accept (all )?cookies|cookie policy|privacy policy|terms of (use|service)|all rights reserved|enable javascript|lorem ipsum|sign (in|up)|log in|subscribe to|newsletter|share (this|on)|click here|read more|back to top|skip to content|powered by"
+    r"|accepter les cookies|politique de confidentialit.|conditions d.utilisation|tous droits r.serv.s|mentions l.gales|se connecter|lire la suite|retour en haut|cliquez ici"
+    r"|cookies akzeptieren|datenschutzerkl.rung|nutzungsbedingungen|alle rechte vorbehalten|jetzt anmelden|mehr erfahren|weiterlesen|nach oben|hier klicken"
+    r"|aceptar (las )?cookies|pol.tica de privacidad|condiciones de uso|todos los derechos reservados|iniciar sesi.n|leer m.s|volver arriba|haga clic)(\b|$|\s)"
+)
 #: A line of navigation: three or more short items between separators.
 NAVIGATION = r"^\s*[^|»›•·/]{1,30}(\s*[|»›•·]\s*[^|»›•·]{1,30}){2,}\s*$"
 PLACE_BITS = 20

@@ -18,10 +18,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgeveil.llm.common import table
+from edgeveil.llm.common import numbered, table
 
 SHARDS, SEED, BUCKET_BYTES = 16, 2024, 8 << 20
 GROUP = 1024
+#: Shuffle partitions, each with many buckets where there are more of these.
+MOST_PARTITIONS = 20_000
 
 
 def offsets(counts: DataFrame) -> DataFrame:
@@ -39,13 +41,12 @@ def shard(docs: DataFrame, shards: int = SHARDS, seed: int = SEED, bucket_bytes:
     """docs with its place: all columns inside `rec`, and shard int, slot long."""
     total = docs.agg(F.sum(F.coalesce(F.octet_length("text"), F.lit(0)) + 64)).first()[0] or 0
     n = max(1, -(-total // bucket_bytes))
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("rec"), F.monotonically_increasing_id().alias("rid"))
-    rows = rows.withColumn("h", F.xxhash64(F.lit(seed), "rid")).withColumn("bucket", F.pmod("h", F.lit(n)))
+    rows = numbered(docs).withColumn("h", F.xxhash64(F.lit(seed), "rid")).withColumn("bucket", F.pmod("h", F.lit(n)))
     # the same expression over the same read, without the records
     placed = docs.select(F.monotonically_increasing_id().alias("rid")).select(F.pmod(F.xxhash64(F.lit(seed), "rid"), F.lit(n)).alias("bucket"))
     before = offsets(placed.groupBy("bucket").agg(F.count("*").alias("n")))
     by_hash = lambda a, b: F.when(a["h"] < b["h"], -1).when(a["h"] > b["h"], 1).otherwise(0)
-    full = rows.repartition(n, "bucket").groupBy("bucket").agg(F.collect_list(F.struct("h", "rec")).alias("all"))
+    full = rows.repartition(min(n, MOST_PARTITIONS), "bucket").groupBy("bucket").agg(F.collect_list(F.struct("h", "rec")).alias("all"))
     full = full.select("bucket", F.array_sort("all", by_hash).alias("all")).sortWithinPartitions("bucket")
     full = full.select("bucket", F.shuffle("all", seed).alias("all")).join(before, "bucket")
     out = full.select("before", F.posexplode("all").alias("at", "one"))
