@@ -4,14 +4,17 @@ Writing: one record per page, as text lines whose separator is the two line ends
 close a record, so Spark's own writer makes the archives. Equal payloads of a minimum
 size are stored once, under the largest page_id; the others are revisit records.
 
-Reading: each archive is scanned for the magic at every place where it occurs, also
-inside payloads. Every place is a candidate and, by its own length header, points to the
-offset where its successor would begin. Pointer jumping from offset 0 doubles the
-distance in each round and marks what the chain reaches; the rest is rejected. A broken
+Reading: tasks read ranges of the archives, however large these are, as pieces that the end of a
+record and the magic of the next one separate, and emit a candidate for every place where these stand, also inside
+payloads. Places come from the pieces' lengths, added up by range. A candidate points
+to the offset where its successor would begin by its own length header. Pointer jumping from
+the start of each archive doubles the distance in each round, by joins of (archive, offset), and
+marks what the chain reaches; the rest is rejected. A broken
 chain (an end that is neither a candidate nor the end of the file) raises an error.
 
-An archive is read in one piece, so memory is bounded by the archive size that the
-writer aims at (archive_bytes) or by one record if that is larger.
+A record that lies whole in its piece is read as it is. For the others, those with the magic
+inside, their archives are read once more, and the pieces between start and successor are joined.
+WARC 1.0 and 1.1 are read, as they are or compressed as a whole, which makes an archive one range.
 
 Defined results: null html is an empty payload; a null url writes no target header; null
 page_id can be a revisit but is never referred to (a group of nulls alone is all
@@ -21,20 +24,16 @@ gives an empty table; other columns are not read.
 
 from __future__ import annotations
 
-import hashlib
-import re
-from collections.abc import Iterator
-
-import numpy as np
-import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgeveil.llm.common import scratch, table
+from edgeveil.llm.common import remove, scratch, settle, table, written
 
 LEAST_BYTES, ARCHIVE_BYTES = 1000, 16 << 20
 END = "\r\n\r\n"
-MAGIC = b"WARC/1.0\r\n"
+MAGIC = "WARC/1."  # the minor version and a line end follow
+BETWEEN = END + MAGIC  # no header holds it
+SPAN = 1 << 20
 OUT = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long, payload string"
 
 
@@ -52,7 +51,8 @@ def _record(payload: Column) -> Column:
     )
 
 
-def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, archive_bytes: int = ARCHIVE_BYTES) -> None:
+def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, archive_bytes: int = ARCHIVE_BYTES, compression: str = "gzip") -> None:
+    """pages(page_id, url, html) -> archives of about archive_bytes; compressed ones are read whole by a task, others by ranges."""
     payload = F.coalesce("html", F.lit(""))
     p = pages.select("page_id", "url", payload.alias("payload"), F.octet_length(payload).cast("long").alias("payload_bytes"), F.sha1(payload).alias("payload_digest"))
     p = p.withColumn("shared", F.when(F.col("payload_bytes") >= least_bytes, F.col("payload_digest")))
@@ -61,71 +61,122 @@ def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES,
     total = pages.agg(F.sum(F.octet_length("html") + 600)).first()[0] or 0
     files = max(1, -(-total // archive_bytes))
     deal = F.pmod(F.xxhash64("page_id", "payload_digest"), F.lit(files * 64))
-    p.select(_record(F.col("payload")).alias("value"), deal.alias("deal")).repartition(files, "deal").select("value").write.option("lineSep", END).text(path)
-
-
-def _fields(head: bytes) -> dict[bytes, bytes]:
-    return {k.strip().lower(): v.strip() for k, _, v in (x.partition(b":") for x in head.split(b"\r\n")[1:])}
-
-
-def chained(data: bytes, path: str = "") -> list[tuple[int, int, dict[bytes, bytes]]]:
-    """(start of block, end of block, header fields) of the records that the chain from offset 0 reaches."""
-    starts, ends, heads = [], [], []
-    for m in re.finditer(re.escape(MAGIC), data):
-        stop = data.find(b"\r\n\r\n", m.start())
-        fields = _fields(data[m.start() : stop]) if stop >= 0 else {}
-        n = fields.get(b"content-length", b"")
-        if n.isdigit():
-            starts.append(m.start())
-            ends.append(stop + 4 + int(n) + 4)
-            heads.append((stop + 4, stop + 4 + int(n), fields))
-    if not data:
-        return []
-    n = len(starts)
-    at, to = np.array(starts, np.int64), np.array(ends, np.int64)
-    # place n: the end of the file; place n + 1: an offset where nothing begins
-    jump = np.full(n + 2, n + 1)
-    jump[n] = n
-    found = np.searchsorted(at, to)
-    hit = (found < n) & (at[np.minimum(found, n - 1)] == to) if n else np.zeros(0, bool)
-    jump[:n] = np.where(hit, found, np.where(to == len(data), n, n + 1))
-    reached = np.zeros(n + 2, bool)
-    reached[0 if n and at[0] == 0 else n + 1] = True
-    for _ in range(max(1, n).bit_length() + 1):
-        reached[jump[reached]] = True
-        jump = jump[jump]
-    if reached[n + 1] or not reached[n]:
-        raise ValueError(f"broken record chain in {path or 'archive'}")
-    return [heads[i] for i in np.flatnonzero(reached[:n])]
-
-
-def _read(batches: Iterator[pa.RecordBatch], payloads: bool) -> Iterator[pa.RecordBatch]:
-    number = lambda x: int(m[1]) if (m := re.fullmatch(rb"<urn:page:(-?\d+)>", x)) else None
-    for batch in batches:
-        for path, blob in zip(batch["path"].to_pylist(), batch["content"], strict=True):
-            data = blob.as_py()
-            out: list[list] = [[] for _ in range(7)]
-            for a, b, f in chained(data, path):
-                body = data.find(b"\r\n\r\n", a, b) + 4
-                revisit = f[b"warc-type"] == b"revisit"
-                held = data[body:b]
-                n = int(_fields(data[a:body])[b"content-length"]) if revisit else len(held)
-                digest = f[b"warc-payload-digest"].removeprefix(b"sha1:").decode() if revisit else hashlib.sha1(held).hexdigest()
-                url = f.get(b"warc-target-uri")
-                for col, x in zip(out, (number(f[b"warc-record-id"]), url and url.decode(), n, digest, "revisit" if revisit else "response", number(f.get(b"warc-refers-to", b"")), held.decode() if payloads and not revisit else None), strict=True):
-                    col.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.string()), strict=True)], names=["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"])
+    p.select(_record(F.col("payload")).alias("value"), deal.alias("deal")).repartition(files, "deal").select("value").write.option("lineSep", END).option("compression", compression).text(path)
+
+
+def _pieces(spark: SparkSession, paths: list[str]) -> DataFrame:
+    """file (its path's hash), path, part, nth, size, skip, value: what stands between magics, in the order of nth within the part (a range of the file).
+
+    Only at the start of a file the magic is part of the piece: skip, its length, is left out of value.
+    """
+    lines = spark.read.option("recursiveFileLookup", "true").option("lineSep", BETWEEN).text(paths)
+    first = (F.col("_metadata.file_block_start") == 0) & F.col("value").startswith(MAGIC)
+    value = F.when(first, F.expr(f"substring(value, {len(MAGIC) + 1})")).otherwise(F.col("value"))
+    return lines.select(F.xxhash64("_metadata.file_path").alias("file"), F.col("_metadata.file_path").alias("path"), F.col("_metadata.file_block_start").alias("part"), F.monotonically_increasing_id().alias("nth"),
+                        F.octet_length("value").cast("long").alias("size"), F.when(first, len(MAGIC)).otherwise(0).cast("long").alias("skip"), value.alias("value"))
+
+
+def _placed(pieces: DataFrame) -> DataFrame:
+    """pieces(file, part, nth, size, skip, ..) -> at, the offset of the magic before each piece, headed, whether it may head a record, and file_size, before compression."""
+    step = F.col("size") + len(BETWEEN)
+    parts = pieces.groupBy("file", "part").agg(F.sum(step).alias("long"))
+    before = F.coalesce(F.sum("long").over(Window.partitionBy("file").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    whole = F.sum("long").over(Window.partitionBy("file")) - len(BETWEEN)
+    parts = parts.select("file", "part", before.alias("base"), whole.alias("file_size"))
+    inside = F.coalesce(F.sum(step).over(Window.partitionBy("file", "part").orderBy("nth").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    begin = F.col("base") + F.col("inside")
+    placed = pieces.withColumn("inside", inside).join(parts, ["file", "part"]).withColumn("at", F.when(begin == 0, 0).otherwise(begin - len(MAGIC)))
+    return placed.withColumn("headed", (begin == 0) == (F.col("skip") > 0)).drop("inside", "base")
+
+
+def _field(name: str, pattern: str) -> Column:
+    found = F.regexp_extract("head", rf"(?i)(?:^|\r\n){name}:[ \t]*{pattern}", 1)
+    return F.when(found != "", found)
+
+
+def _parsed(pieces: DataFrame) -> DataFrame:
+    """pieces(value) -> start (of the block in the piece), length (of the block), body (start of the payload in the piece) and header fields."""
+    p = pieces.withColumn("head", F.substring_index("value", END, 1))
+    p = p.withColumn("start", F.octet_length("head").cast("long") + len(END))
+    own = F.col("head").rlike(r"^[01]\r\n") & (F.col("start") <= F.octet_length("value"))
+    p = p.withColumn("length", F.when(own, _field("Content-Length", r"(\d{1,18})[ \t]*(?:\r|$)").cast("long")))
+    http = F.substring_index("value", END, 2)
+    framed = F.substring(F.col("value").cast("binary"), F.col("start").cast("int") + 1, F.lit(5)) == F.lit("HTTP/").cast("binary")
+    body = F.when(framed, F.octet_length(http).cast("long") + len(END)).otherwise(F.col("start"))
+    inner = F.regexp_extract(http, r"(?is)\r\n\r\nHTTP/.*\r\nContent-Length:[ \t]*(\d{1,18})", 1)
+    return p.withColumns({
+        "body": body, "inner": F.when(inner != "", inner).cast("long"),
+        "page_id": _field("WARC-Record-ID", r"<urn:page:(-?\d+)>").cast("long"), "url": _field("WARC-Target-URI", r"([^\r]*)"),
+        "record_type": _field("WARC-Type", r"(\w+)"), "digest": _field("WARC-Payload-Digest", r"sha1:(\w+)"), "refers_to": _field("WARC-Refers-To", r"<urn:page:(-?\d+)>").cast("long"),
+    })
+
+
+def _payload() -> Column:
+    """The bytes of the payload of a record that is whole in `value`."""
+    return F.substring(F.col("value").cast("binary"), F.col("body").cast("int") + 1, (F.col("start") + F.col("length") - F.col("body")).cast("int"))
+
+
+def chained(candidates: DataFrame, files: DataFrame) -> DataFrame:
+    """candidates(file, file_size, at, to), files(file, path, file_size) -> (file, at): those that the chain from offset 0 of their file reaches."""
+    spark = candidates.sparkSession
+    reached = written(files.select("file", F.lit(0).cast("long").alias("at")), "warc-reached")
+    jump = written(candidates.join(candidates.select("file", F.col("at").alias("to")), ["file", "to"], "left_semi").select("file", "at", "to"), "warc-jump")
+    while not jump.isEmpty():
+        further = written(reached.unionByName(reached.join(jump, ["file", "at"]).select("file", F.col("to").alias("at"))), "warc-reached")  # what is twice as far is new
+        longer = written(jump.join(jump.select("file", F.col("at").alias("to"), F.col("to").alias("then")), ["file", "to"]).select("file", "at", F.col("then").alias("to")), "warc-jump")
+        remove(spark, reached, jump)
+        reached, jump = further, longer
+    remove(spark, jump)
+    ends = candidates.join(reached, ["file", "at"]).where("to = file_size").select("file")
+    broken = files.where("file_size > 0").join(ends, "file", "left_anti").first()
+    if broken:
+        raise ValueError(f"broken record chain in {broken['path']}")
+    return reached
+
+
+def _put_together(spark: SparkSession, records: DataFrame, files: DataFrame) -> DataFrame:
+    """records(file, at, to) -> file, at, value: the bytes of each from behind its magic on, joined over the magics inside."""
+    paths = [r["path"] for r in files.join(records.select("file"), "file", "left_semi").collect()]  # archives, not records
+    pieces = _placed(_pieces(spark, paths))
+    value = F.when(F.col("headed") | (F.col("skip") == 0), F.col("value")).otherwise(F.concat(F.lit(MAGIC), "value"))
+    pieces = pieces.select("file", F.col("at").alias("place"), value.alias("value"), F.floor(F.col("at") / SPAN).alias("span"))
+    spans = records.select("file", "at", "to", F.explode(F.sequence(F.floor(F.col("at") / SPAN), F.floor((F.col("to") - 1) / SPAN))).alias("span"))
+    inside = pieces.join(spans, ["file", "span"]).where("place >= at AND place < to")
+    joined = inside.groupBy("file", "at").agg(F.array_sort(F.collect_list(F.struct("place", "value"))).alias("all"))
+    return joined.select("file", "at", F.array_join(F.transform("all", lambda x: x["value"]), BETWEEN).alias("value"))
 
 
 def read_archives(spark: SparkSession, path: str, payloads: bool = True) -> DataFrame:
     """One row per record; payload is the stored one (null for revisits, or where payloads is off)."""
-    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path).select("path", "content")
-    return files.mapInArrow(lambda x: _read(x, payloads), OUT)
+    left = F.octet_length("value") - F.col("start") - F.col("length")
+    whole = (left == 0) | (left == len(END))  # the last record of a file has its end with it
+    digest = F.when(F.col("record_type") == "revisit", F.col("digest")).otherwise(F.sha1(_payload()))
+    size = F.when(F.col("record_type") == "revisit", F.col("inner")).otherwise(F.col("start") + F.col("length") - F.col("body"))
+    held = F.when(F.col("record_type") != "revisit", _payload().cast("string")) if payloads else F.lit(None).cast("string")
+    found = [F.col("record_type"), F.col("page_id"), F.col("url"), size.alias("payload_bytes"), digest.alias("payload_digest"), F.col("refers_to"), held.alias("payload")]
+    names = ["page_id", "url", "payload_bytes", "payload_digest", "record_type", "refers_to", "payload"]
+    seen = _parsed(_pieces(spark, [path])).withColumn("whole", F.coalesce(whole, F.lit(False)))
+    columns = ["file", "path", "part", "nth", "size", "skip", "start", "length", "whole"]
+    seen = written(seen.select(*columns, *[F.when(F.col("whole"), c).alias(n) for c, n in zip(found, ["record_type", "page_id", "url", "payload_bytes", "payload_digest", "refers_to", "payload"], strict=True)]), "warc-pieces")
+    placed = _placed(seen)
+    files = written(placed.select("file", "path", "file_size").distinct(), "warc-files")
+    to = F.col("at") + len(MAGIC) + F.col("start") + F.col("length") + len(END)
+    placed = written(placed.where("headed AND length IS NOT NULL").withColumn("to", to).drop("path", "part", "nth", "size", "skip", "start", "length", "headed"), "warc-candidates")
+    remove(spark, seen)
+    reached = chained(placed.select("file", "file_size", "at", "to"), files)
+    records = placed.join(reached, ["file", "at"])
+    parts = written(records.where("NOT whole").select("file", "at", "to"), "warc-parts")
+    out = records.where("whole").select(*names)
+    if not parts.isEmpty():
+        more = _parsed(_put_together(spark, parts, files)).select(*found).select(*names)
+        out = out.unionByName(more)
+    return out
 
 
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch(spark, "warc")
     write_archives(table(spark, sf_dir, "pages").select("page_id", "url", "html"), path)
+    settle(spark)
     return read_archives(spark, path, payloads=False).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 

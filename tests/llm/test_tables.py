@@ -1,3 +1,4 @@
+import hashlib
 import random
 import re
 import zlib
@@ -120,14 +121,48 @@ def test_empty_tables(spark, docs):
         assert registry.QUERIES[name](spark, none).count() == 0, name
 
 
-def test_archives_reject_magic_inside_payloads(spark, tmp_path):
+@pytest.mark.parametrize("split,compression", [(200, "none"), (5000, "none"), (1 << 20, "none"), (300, "gzip")])
+def test_archives_reject_magic_inside_payloads(spark, tmp_path, split, compression):
+    """Whatever the ranges of an archive that tasks read."""
     inner = "WARC/1.0\r\nContent-Length: 3\r\n\r\nabc\r\n\r\n"
-    pages = [(1, "u", inner * 50), (2, None, inner * 50), (3, "v", None), (4, "w", "é" + inner), (5, "x", ""), (None, "y", "z" * 2000)]
+    pages = [(1, "u", inner * 50), (2, None, inner * 50), (3, "v", None), (4, "w", "é" + inner), (5, "x", ""), (None, "y", "z" * 2000), (6, "WARC/1.1 WARC/1.", "WARC/1.WARC/1.\r\n\r\n")]
+    pages += [(i, f"p{i}", f"<p>{i} é" + "q" * (i * 7 % 300)) for i in range(10, 60)]
     spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
-    warc.write_archives(spark.read.parquet(f"{tmp_path}/pages.parquet"), f"{tmp_path}/warc", archive_bytes=700)
-    rows = {r["page_id"]: r for r in warc.read_archives(spark, f"{tmp_path}/warc").collect()}
-    assert len(rows) == 6 and rows[1]["record_type"] == "revisit" and rows[1]["refers_to"] == 2 and rows[2]["record_type"] == "response"
+    warc.write_archives(spark.read.parquet(f"{tmp_path}/pages.parquet"), f"{tmp_path}/warc", archive_bytes=7000, compression=compression)
+    spark.conf.set("spark.sql.files.maxPartitionBytes", split)
+    spark.conf.set("spark.sql.files.openCostInBytes", 0)
+    try:
+        rows = {r["page_id"]: r for r in warc.read_archives(spark, f"{tmp_path}/warc").collect()}
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+        spark.conf.unset("spark.sql.files.openCostInBytes")
+    assert len(rows) == len(pages) and rows[1]["record_type"] == "revisit" and rows[1]["refers_to"] == 2 and rows[2]["record_type"] == "response"
     assert {i: r["payload"] for i, r in rows.items() if i != 1} == {i: h or "" for i, _, h in pages if i != 1}
+    assert {i: (r["payload_bytes"], r["payload_digest"], r["url"]) for i, r in rows.items()} == {i: (len((h or "").encode()), hashlib.sha1((h or "").encode()).hexdigest(), u) for i, u, h in pages}
+
+
+def test_broken_chains_and_empty_archives(spark, tmp_path):
+    record = "WARC/1.1\r\nWARC-Type: resource\r\nWARC-Record-ID: <urn:page:7>\r\nContent-Length: 5\r\n\r\nhello\r\n\r\n"
+    for name, data, n in (("good", record * 3, 3), ("none", "", 0), ("cut", record[:-4], None), ("tail", record + "rest", None), ("front", "x" + record, None)):
+        (tmp_path / name).mkdir()
+        (tmp_path / name / "a.warc").write_bytes(data.encode())
+        if n is None:
+            with pytest.raises(ValueError, match="broken"):
+                warc.read_archives(spark, str(tmp_path / name)).collect()
+        else:
+            rows = warc.read_archives(spark, str(tmp_path / name)).collect()
+            assert [r["payload"] for r in rows] == ["hello"] * n
+
+
+def test_pages_against_sql(spark, tmp_path):
+    rows = [(1, "u", "a" * 1500), (2, "u", "a" * 1500), (3, None, "é" * 800), (3, "w", "é" * 800), (None, "x", "a" * 1500), (5, "y", None), (6, "z", "short"), (7, "z", "short")]
+    for name, data in (("some", rows), ("none", [])):
+        spark.createDataFrame(data, "page_id long, url string, html string").coalesce(1).write.parquet(f"{tmp_path}/{name}/pages.parquet")
+        con = duckdb.connect()
+        con.execute(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/{name}/pages.parquet/*.parquet'")
+        want = con.execute(warc.SQL).fetchall()
+        got = [tuple(r) for r in warc.op10_warc(spark, f"{tmp_path}/{name}").select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to").collect()]
+        assert sorted(map(str, got)) == sorted(map(str, want)), name
 
 
 def test_lines(spark):
