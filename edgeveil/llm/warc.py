@@ -52,16 +52,19 @@ def _record(payload: Column) -> Column:
 
 
 def write_archives(pages: DataFrame, path: str, least_bytes: int = LEAST_BYTES, archive_bytes: int = ARCHIVE_BYTES, compression: str = "gzip") -> None:
-    """pages(page_id, url, html) -> archives of about archive_bytes; compressed ones are read whole by a task, others by ranges."""
+    """pages(page_id, url, html), a plain read of a table -> archives of about archive_bytes; compressed ones are read whole by a task, others by ranges.
+
+    Equal payloads are told apart on narrow rows, so that payloads move once, to their archive.
+    """
     payload = F.coalesce("html", F.lit(""))
-    p = pages.select("page_id", "url", payload.alias("payload"), F.octet_length(payload).cast("long").alias("payload_bytes"), F.sha1(payload).alias("payload_digest"))
-    p = p.withColumn("shared", F.when(F.col("payload_bytes") >= least_bytes, F.col("payload_digest")))
-    owners = p.where("shared is not null").groupBy("shared").agg(F.max("page_id").alias("owner"), F.count("*").alias("n")).where("n > 1").select("shared", "owner")
-    p = p.join(owners, "shared", "left").withColumn("refers_to", F.when(~F.col("page_id").eqNullSafe(F.col("owner")), F.col("owner")))
+    p = pages.select("page_id", "url", payload.alias("payload"), F.octet_length(payload).cast("long").alias("payload_bytes"), F.sha1(payload).alias("payload_digest"), F.monotonically_increasing_id().alias("rid"))
+    large = p.where(F.col("payload_bytes") >= least_bytes).select("rid", "page_id", "payload_digest")
+    owners = large.groupBy("payload_digest").agg(F.max("page_id").alias("owner"), F.count("*").alias("n")).where("n > 1").select("payload_digest", "owner")
+    refers = large.join(owners, "payload_digest").where(~F.col("page_id").eqNullSafe(F.col("owner"))).select("rid", F.col("owner").alias("refers_to"))
     total = pages.agg(F.sum(F.octet_length("html") + 600)).first()[0] or 0
     files = max(1, -(-total // archive_bytes))
-    deal = F.pmod(F.xxhash64("page_id", "payload_digest"), F.lit(files * 64))
-    p.select(_record(F.col("payload")).alias("value"), deal.alias("deal")).repartition(files, "deal").select("value").write.option("lineSep", END).option("compression", compression).text(path)
+    records = p.repartition(files, "rid").join(refers.repartition(files, "rid").hint("shuffle_hash"), "rid", "left")
+    records.select(_record(F.col("payload")).alias("value")).write.option("lineSep", END).option("compression", compression).text(path)
 
 
 def _pieces(spark: SparkSession, paths: list[str]) -> DataFrame:
