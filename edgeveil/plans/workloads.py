@@ -9,7 +9,7 @@ from math import comb
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgeveil.functions.channel import Budget, Channel, transition_matrix, unflipped_histogram
+from edgeveil.functions.channel import Budget, Channel, choose_float, transition_matrix, unflipped_histogram
 from edgeveil.functions.noise import Noise
 from edgeveil.operators import curator, diagnostics, exact, measures, sampling, vertex_side
 from edgeveil.operators import estimators as est
@@ -232,7 +232,8 @@ def density_sweep(spark: SparkSession, n1: int, n2: int, densities: Sequence[flo
     seeds = {(i * graph_seeds + g) * runs + r: x for i, x in enumerate(densities) for g in range(graph_seeds) for r in range(runs)}
     g = graphs.random_graphs(spark, n1, n2, seeds, FAST, runs)
     g = BipartiteGraph(graphs.released(g.edges, "random"), n1, n2)
-    truth = exact.exact(g, 2, 3, "upper").select("seed", F.col("n").cast("double").alias("truth"))
+    # dense graphs: pairs over words instead of paths
+    truth = exact.common_neighbours(g, 2).groupBy("seed").agg(F.sum(choose_float(F.col("w"), 3)).alias("truth"))
     found = est.estimates(g, 2, 3, BUDGET, Noise(tuple(seeds), FAST), methods).join(truth, "seed", "left").fillna(0.0, ["truth"])
     density = spark.createDataFrame([(s, float(x)) for s, x in seeds.items()], "seed long, density double")
     return measures.errors(found.join(F.broadcast(density), "seed"), ("density", "method")).withColumns({"n1": F.lit(n1), "n2": F.lit(n2)})
