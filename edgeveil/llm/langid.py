@@ -7,10 +7,10 @@ takes off the hits that the fill of each language's slice gives by chance; the l
 with the most hits left wins.
 
 A language holds an n-gram when it is about as frequent there as where it is most frequent
-(`least_share` of that rate) and was seen `least_seen` times. The filter is learned from at
-most `per_lang` labelled rows of a language, those with the smallest seeded hash of id and
-text (copies of a row count once), and has a fixed size of 2 ** `bits` slots (8 bytes for
-every 64 languages), which is what is broadcast.
+(`least_share` of that rate) and was seen `least_seen` times for every `per_lang` texts of the
+language, at least `least_seen` times in all. The filter is learned from all labelled rows,
+none is left out, and has a fixed size of 2 ** `bits` slots (8 bytes for every 64 languages),
+which is what is broadcast.
 
 Defined results: null text, and text with no letter, is `und` with score 0; rows with null
 lang teach nothing; with nothing to learn from all is `und`; n-grams none of which is known
@@ -26,13 +26,14 @@ from functools import cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from edgeveil.llm.common import remove, table, written
 
 PER_LANG, LEAST_SEEN, LEAST_SHARE, BITS, HASHES, SEED = 2000, 3, 0.4, 20, 3, 11
 PIECE = 1 << 20
+MOST_GRAMS = 1 << 21
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _GAP = re.compile(r"[\W\d_]")
 
@@ -126,33 +127,39 @@ class Filter:
 
 
 def _count(batches):
-    for b in batches:
-        seen: dict[str, list] = {}
-        for lang, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-            h = grams(text)
-            if h is not None:
-                seen.setdefault(lang, []).append(h)
+    """lang, gram, n of batches of lang and text, summed over MOST_GRAMS n-grams at a time."""
+
+    def summed(seen: dict[str, list]):
         for lang, parts in seen.items():
             g, n = np.unique(np.concatenate(parts), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g)), pa.array(g.view(np.int64)), pa.array(n)], names=["lang", "gram", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(g), pa.string()), pa.array(g.view(np.int64)), pa.array(n)], names=["lang", "gram", "n"])
+
+    seen: dict[str, list] = {}
+    held = 0
+    for b in batches:
+        for lang, text in zip(b.column(0), b.column(1)):
+            h = grams(text.as_py())
+            if h is not None:
+                seen.setdefault(lang.as_py(), []).append(h)
+                held += len(h)
+            if held > MOST_GRAMS:
+                yield from summed(seen)
+                seen, held = {}, 0
+    yield from summed(seen)
 
 
 def learn(labelled: DataFrame, per_lang: int = PER_LANG, least_seen: int = LEAST_SEEN, least_share: float = LEAST_SHARE) -> Filter:
     """labelled(doc_id, text, lang) -> Filter."""
-    rows = labelled.where("lang is not null").select("lang", "text", F.xxhash64(F.lit(SEED), "doc_id", "text").alias("h"))
-    # a share of each language that holds about four times the rows wanted; a row per language, as the filter has
-    rows_of = rows.groupBy("lang").agg(F.count("*").alias("rows"))
-    few = F.shiftrightunsigned("h", 11) < F.lit(float(1 << 53)) * F.least(F.lit(1.0), 4.0 * per_lang / F.col("rows"))
-    some = rows.join(F.broadcast(rows_of), "lang").where(few).groupBy("lang", "h").agg(F.first("text").alias("text"))
-    nth = F.row_number().over(Window.partitionBy("lang").orderBy("h"))
-    sample = some.withColumn("nth", nth).where(F.col("nth") <= per_lang)
-    counts = sample.select("lang", "text").mapInArrow(_count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    rows = labelled.where("lang is not null and text is not null").select("lang", "text")
+    texts = rows.groupBy("lang").agg(F.count("*").alias("texts"))  # a row per language, as the filter has
+    counts = rows.mapInArrow(_count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     counts = written(counts, "langid-grams")
     total = counts.groupBy("lang").agg(F.sum("n").alias("all"))
     counts_ = counts.join(F.broadcast(total), "lang").withColumn("rate", F.col("n") / F.col("all"))
     top = counts_.groupBy("gram").agg(F.max("rate").alias("top"))
-    kept = counts_.where(F.col("n") >= least_seen).join(top, "gram").where(F.col("rate") >= least_share * F.col("top"))
-    rows = kept.select("lang", "gram").toPandas()  # of per_lang texts a language
+    often = least_seen * F.greatest(F.lit(1.0), F.col("texts") / per_lang)
+    kept = counts_.join(F.broadcast(texts), "lang").where(F.col("n") >= often).join(top, "gram").where(F.col("rate") >= least_share * F.col("top"))
+    rows = kept.select("lang", "gram").toPandas()  # seen so often in per_lang texts: no more as texts grow
     remove(labelled.sparkSession, counts)
     names = sorted(rows["lang"].unique().tolist())
     place = {x: i for i, x in enumerate(names)}
