@@ -1,13 +1,16 @@
+from pathlib import Path
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from edgeveil.functions import keyed
-from edgeveil.functions.channel import Budget
+from edgeveil.functions.channel import Budget, Channel
 from edgeveil.functions.noise import Noise
 from edgeveil.operators import curator, exact, pairs, vertex_side
 from edgeveil.operators import estimators as est
-from edgeveil.sources.graphs import BipartiteGraph, released
+from edgeveil.operators.blocks import pack
+from edgeveil.sources.graphs import BipartiteGraph, released, shared_dir
 
 
 def graph(spark, n1=150, n2=130, seed=2):
@@ -71,3 +74,42 @@ def test_runs_with_graphs_of_their_own(spark):
     both = a.edges.withColumn("seed", F.lit(5).cast("long")).unionByName(b.edges.withColumn("seed", F.lit(6).cast("long")))
     found = {(r["seed"], r["x1"], r["x2"]): r["w"] for r in exact.exact_by_tuple(BipartiteGraph(both, 90, 70), 2, 2).collect()}
     assert found == {(s, i, j): w for s, c in ((5, x), (6, y)) for j in range(90) for i in range(j) if (w := int((c[i] & c[j]).sum())) >= 2}
+
+
+def test_options_over_arrays_equal_those_of_columns(spark, monkeypatch):
+    g, _ = graph(spark)
+    some = {"full": est.Method("single", subsets="full", clip_variance=True), "dual": est.Method("average", 2, subsets="full")}
+    cases = ({"moments": "printed", "q": [1, 4]}, {"degree_var_fix": True, "q": [4, 5], "nonneg": True}, {"cumulant_fix": True, "q": 3}, {"scale_exponent": "printed", "q": 2})
+    run = lambda **o: {(r["method"], r["q"]): r["estimate"] for r in est.estimates(g, 2, o.pop("q"), Budget(), Noise(3, "xxhash64"), some, **o).collect()}
+    tiled = [run(**dict(o)) for o in cases]
+    monkeypatch.setattr(pairs, "fits", lambda n2: False)
+    for o, got in zip(cases, tiled, strict=True):
+        assert got == pytest.approx(run(**dict(o)), rel=1e-9)
+
+
+def test_pairs_leave_their_tasks_as_sums(spark, monkeypatch):
+    """11,175 pairs; neither they nor their tiles stay."""
+    g, _ = graph(spark)
+    real, rows = pairs.pair_rows, []
+
+    def counted(*a, **k):
+        out = real(*a, **k)
+        rows.append(out.count())
+        return out
+
+    monkeypatch.setattr(pairs, "pair_rows", counted)
+    held = lambda: {p.name for p in Path(shared_dir(spark).removeprefix("file:")).glob("tiles-*")}
+    before = held()
+    est.estimates(g, 2, 2, Budget(), Noise(1), {"dual": est.Method("average", 2)}).collect()
+    assert len(rows) == 1 and rows[0] < 100 and held() == before
+
+
+def test_cells_drawn_at_once_are_those_of_words(spark, monkeypatch):
+    g, _ = graph(spark, 90, 130)
+    monkeypatch.setattr(vertex_side, "DRAWS", 64)
+    noise = Noise((4, 11))
+    got = {(r["seed"], r["u"], r["blk"]): (r["a1"], r["a2"]) for r in vertex_side.randomize(g, 1.0, noise, 2).collect()}
+    flips = [noise.flip_word(Channel(1.0).flip, s, F.col("u"), F.col("blk")).bitwiseXOR(F.col("t")).alias(s) for s in ("upper", "lower")]
+    mask = lambda x, blk: x & (-1 if blk < 2 else 3)
+    want = {(r["seed"], r["u"], r["blk"]): tuple(mask(r[s], r["blk"]) for s in ("upper", "lower")) for r in pack(g, noise.runs(spark)).select("seed", "u", "blk", *flips).collect()}
+    assert got == want and len(got) == 2 * 90 * 3
