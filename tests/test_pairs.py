@@ -113,3 +113,16 @@ def test_cells_drawn_at_once_are_those_of_words(spark, monkeypatch):
     mask = lambda x, blk: x & (-1 if blk < 2 else 3)
     want = {(r["seed"], r["u"], r["blk"]): tuple(mask(r[s], r["blk"]) for s in ("upper", "lower")) for r in pack(g, noise.runs(spark)).select("seed", "u", "blk", *flips).collect()}
     assert got == want and len(got) == 2 * 90 * 3
+
+
+def test_wide_lists_do_not_stay_unpacked(monkeypatch):
+    """Their parts may be small, but there are many of them."""
+    packed = np.random.default_rng(1).integers(-(2**63), 2**63 - 1, (20, 40))
+    left, right = pairs.Tile(0, {"t": packed}, {}), pairs.Tile(20, {"t": packed[::-1].copy()}, {})
+    want = np.bitwise_count((packed[:, None] & packed[::-1][None]).view(np.uint64)).sum(axis=2)
+    monkeypatch.setattr(pairs, "CELLS", 256)
+    for most, kept in ((1 << 20, True), (100_000, False)):
+        monkeypatch.setattr(pairs, "UNPACKED", most)
+        left._bits.clear(), right._bits.clear()
+        assert (pairs.shared(left, right, slice(0, 20), [(["t"], ["t"])])[0] == want).all()
+        assert bool(left._bits) == kept
