@@ -9,6 +9,8 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgeveil.functions.driver import give_back
+
 #: A run of anything but the six ASCII blanks, and the blanks themselves.
 WORD = r"[^\x20\x09-\x0D]+"
 BLANKS = r"[\x20\x09-\x0D]+"
@@ -38,6 +40,7 @@ def written(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = scratch(spark, name)
     df.write.parquet(path)
+    give_back(spark)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -54,6 +57,7 @@ def settle(spark: SparkSession) -> None:
     """Frees the shuffle files of finished queries: Spark removes them once the driver has collected what refers to them."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    give_back(spark)
 
 
 def numbered(docs: DataFrame) -> DataFrame:
