@@ -126,3 +126,18 @@ def test_wide_lists_do_not_stay_unpacked(monkeypatch):
         left._bits.clear(), right._bits.clear()
         assert (pairs.shared(left, right, slice(0, 20), [(["t"], ["t"])])[0] == want).all()
         assert bool(left._bits) == kept
+
+
+def test_few_large_tiles_are_worked_on_in_parts(spark, monkeypatch):
+    """Lists are moved a few times, not once for every part; a task has as many tiles to meet as any other."""
+    assert pairs.moved(90_000, 720, 1) < 150e6  # 389 MB with a tile for every part
+    g, cells = graph(spark, 300)
+    w = cells.astype(int) @ cells.T.astype(int)
+    monkeypatch.setattr(pairs, "tile_of", lambda *a: 128)
+    monkeypatch.setattr(pairs, "PART", 50)
+    found = exact.common_neighbours(g, 2)
+    assert sorted((r["x1"], r["x2"], r["w"]) for r in found.collect()) == [(i, j, w[i, j]) for i in range(300) for j in range(i + 1, 300)]
+    sizes = [n for n in found.rdd.mapPartitions(lambda rows: [sum(1 for _ in rows)]).collect()]
+    assert len(sizes) == 6 and min(sizes) > 0
+    noisy = released(est.randomize(g, 30.0, Noise(1)), "noisy")
+    assert curator.tuple_classes(noisy, 2, 300, 130).agg(F.sum("n"), F.sum(F.col("s2") * F.col("n"))).first()[:] == (300 * 299 // 2, int(np.triu(w, 1).sum()))
