@@ -141,3 +141,20 @@ def test_few_large_tiles_are_worked_on_in_parts(spark, monkeypatch):
     assert len(sizes) == 6 and min(sizes) > 0
     noisy = released(est.randomize(g, 30.0, Noise(1)), "noisy")
     assert curator.tuple_classes(noisy, 2, 300, 130).agg(F.sum("n"), F.sum(F.col("s2") * F.col("n"))).first()[:] == (300 * 299 // 2, int(np.triu(w, 1).sum()))
+
+
+def test_counts_leave_python_as_lists(spark, monkeypatch):
+    """11,175 pairs, a row for every vertex and part of a tile."""
+    g, cells = graph(spark)
+    real, rows = pairs.pair_rows, []
+
+    def counted(*a, **k):
+        out = real(*a, **k)
+        rows.append(out.count())
+        return out
+
+    monkeypatch.setattr(pairs, "pair_rows", counted)
+    w = cells.astype(int) @ cells.T.astype(int)
+    found = {(r["x1"], r["x2"]): r["w"] for r in exact.common_pairs(g, 7).collect()}
+    assert found == {(i, j): w[i, j] for i in range(150) for j in range(i + 1, 150) if w[i, j] >= 7}
+    assert len(rows) == 1 and rows[0] <= 3 * 150
