@@ -7,8 +7,8 @@ documents are stop words of the vectors. A randomised SVD gives the latent space
 random block is multiplied by the passage matrix and its transpose, pass by pass, with partial
 products summed over the cluster; a last pass sums the small matrix whose eigenvectors turn
 the basis into singular vectors, and those without a singular value go. The passes run over
-the items and at most `fit_passages` passages, those of the smallest seeded hash among all
-passages of all documents; the bound does not grow with the corpus.
+the items and all passages of all documents; `fit_passages` bounds them, if given, to those of
+the smallest seeded hash. The op5 query gives FIT_PASSAGES, the pipeline none.
 
 Every passage of every document is then compared with every item. A pair is a
 candidate when the cosine of the latent parts, over the whole lengths of the vectors, reaches
@@ -47,6 +47,8 @@ WINDOW, STRIDE = 64, 32
 LEAST_COSINE, LEAST_LCS, ANSWER_LCS, ANSWER_WORDS, LEAST_WORDS = 0.15, 0.6, 0.4, 8, 8
 MOST_ITEM_BYTES = 16 << 20
 PIECE = 1 << 18
+#: Strides of a text that stand in one row, and words of the space that are worked on at once, so that they stay in the cache.
+RUN, SLAB_WORDS = 4096, 512
 _TOKEN, _GAP = re.compile(r"[^\W_]+"), re.compile(r"[\W_]")
 _ODD, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 
@@ -142,8 +144,33 @@ class Vocabulary:
         return at[ok], n[ok]
 
 
-def survey(docs: DataFrame, vocabulary: Vocabulary, most: int = FIT_PASSAGES) -> DataFrame:
-    """docs(doc_id, text) -> in one pass: (term, n), documents that hold a word (all documents under -1); and (hash, words), per task the passages of the smallest hash."""
+def _spread(first: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """first, first + 1, .. of each, n of them."""
+    return np.repeat(first - (np.cumsum(n) - n), n) + np.arange(n.sum())
+
+
+def _runs(counts: np.ndarray, at: np.ndarray, term: np.ndarray) -> pa.RecordBatch:
+    """(sizes, words): the known words of texts by stride, in rows of up to RUN passages; a passage is a stride and the next."""
+    strides = -(-counts // STRIDE)
+    base, begin = np.cumsum(strides) - strides, np.cumsum(counts) - counts
+    doc = np.repeat(np.arange(len(counts)), counts)[at]
+    sizes = np.bincount(base[doc] + (at - begin[doc]) // STRIDE, minlength=int(strides.sum()))
+    ends = np.concatenate([[0], np.cumsum(sizes)])
+    rows = np.maximum(1, -(-(strides - 1) // RUN)) * (strides > 0)
+    owner = np.repeat(np.arange(len(counts)), rows)
+    first = _spread(np.zeros(len(counts), np.int64), rows) * RUN
+    first, n = base[owner] + first, np.minimum(RUN + 1, strides[owner] - first)  # the last stride of a row is the first of the next one
+    some = ends[first + n] > ends[first]
+    first, n = first[some], n[some]
+    words = ends[first + n] - ends[first]
+    lists = lambda x, n: pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32()), pa.array(x, pa.int32()))
+    sizes, words = lists(sizes[_spread(first, n)], n), lists(term[_spread(ends[first], words)], words)
+    none = lambda kind: pa.nulls(len(first), kind)
+    return pa.RecordBatch.from_arrays([none(pa.int32()), none(pa.int64()), none(pa.int64()), words, sizes], names=["term", "n", "hash", "words", "sizes"])
+
+
+def survey(docs: DataFrame, vocabulary: Vocabulary, most: int | None = None) -> DataFrame:
+    """docs(doc_id, text) -> in one pass: (term, n), documents that hold a word (all documents under -1); and (sizes, words), the known words of all texts by stride, or with `most` (hash, words), per task the passages of the smallest hash."""
     held = docs.sparkSession.sparkContext.broadcast(vocabulary)
 
     def run(batches):
@@ -159,6 +186,9 @@ def survey(docs: DataFrame, vocabulary: Vocabulary, most: int = FIT_PASSAGES) ->
                 at, term = v.find(h)
                 pairs = np.unique(owner[at] * max(1, len(df)) + term)
                 df += np.bincount(pairs % max(1, len(df)), minlength=len(df))
+                if most is None:
+                    yield _runs(counts, at, term)
+                    continue
                 # passages: hashed by document, place and words at both ends, so that rows of the same id differ
                 begin = np.cumsum(counts) - counts
                 number = np.where(counts > 0, np.maximum(1, -(-(counts - STRIDE) // STRIDE)), 0)
@@ -182,11 +212,12 @@ def survey(docs: DataFrame, vocabulary: Vocabulary, most: int = FIT_PASSAGES) ->
             [
                 pa.array([*range(-1, len(df)), *[None] * len(kept)], pa.int32()), pa.array([n_docs, *df.tolist(), *[None] * len(kept)], pa.int64()),
                 pa.array([*[None] * n, *[k for k, _ in kept]], pa.int64()), pa.array([*[None] * n, *[w for _, w in kept]], pa.list_(pa.int32())),
+                pa.nulls(n + len(kept), pa.list_(pa.int32())),
             ],
-            names=["term", "n", "hash", "words"],
+            names=["term", "n", "hash", "words", "sizes"],
         )
 
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "term int, n long, hash long, words array<int>")
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "term int, n long, hash long, words array<int>, sizes array<int>")
 
 
 def _weights(words: list[int], lat: np.ndarray, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -196,12 +227,51 @@ def _weights(words: list[int], lat: np.ndarray, idf: np.ndarray) -> tuple[np.nda
     return lat[n], idf[n]
 
 
+def _slabs(batch: pa.RecordBatch, lat: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(latent words, the stride of each, strides by row) of some rows (words[, sizes]) at a time; without sizes a row is one stride."""
+    words = batch.column("words").fill_null([])
+    long = np.diff(words.offsets.to_numpy())
+    if "sizes" in batch.schema.names:
+        sizes = batch.column("sizes").fill_null([])
+        strides, sizes = np.diff(sizes.offsets.to_numpy()), sizes.flatten().to_numpy()
+    else:
+        strides, sizes = np.ones(len(long), np.int64), long
+    words = words.flatten().to_numpy()
+    row, ends = np.repeat(np.arange(len(long)), long), np.concatenate([[0], np.cumsum(strides)])
+    stride, use = np.repeat(np.arange(len(sizes)), sizes), lat[words] >= 0
+    words, stride, row = words[use], stride[use], row[use]
+    a = 0
+    while a < len(words):  # whole rows
+        last = row[min(len(row), a + SLAB_WORDS) - 1]
+        b = int(np.searchsorted(row, last, "right"))
+        low = row[a]
+        yield words[a:b], stride[a:b] - ends[low], strides[low : last + 1]
+        a = b
+
+
+def _passages(words: np.ndarray, stride: np.ndarray, strides: np.ndarray, lat: np.ndarray, idf: np.ndarray, terms: int) -> tuple[np.ndarray, ...]:
+    """(strides with a word, latent term and weight of each; where passages begin, which have a second stride, their lengths)."""
+    total = int(strides.sum())
+    key, place = np.unique(stride * terms + lat[words], return_inverse=True)
+    weight = np.bincount(place, idf[words])  # repeated words add up
+    at, term = np.divmod(key, terms)
+    after = np.minimum(np.searchsorted(key, key + terms), len(key) - 1)
+    both = np.where(key[after] == key + terms, weight * weight[after], 0.0)
+    square, cross = np.bincount(at, weight**2, total + 1), np.bincount(at, both, total + 1)
+    nth, of = _spread(np.zeros(len(strides), np.int64), strides), np.repeat(strides, strides)
+    begins = np.flatnonzero((nth == 0) | (nth < of - 1))
+    two = (nth[begins] < of[begins] - 1).astype(float)
+    length = square[begins] + two * (square[begins + 1] + 2 * cross[begins])
+    some = length > 0
+    return at, term, weight, begins[some], two[some, None], np.sqrt(length[some])[:, None]
+
+
 def fit_basis(fit: DataFrame, lat: np.ndarray, idf: np.ndarray, terms: int, rank: int = RANK, passes: int = PASSES) -> tuple[np.ndarray, np.ndarray]:
-    """fit(words array<int>) -> (terms x rank singular vectors, singular values) of the rows of unit length, by randomised SVD."""
+    """fit(words array<int>[, sizes array<int>]), a passage a row, or with sizes words by stride -> (terms x rank singular vectors, singular values) of the rows of unit length, by randomised SVD."""
     sc = fit.sparkSession.sparkContext
     rank = max(1, min(rank, terms))
     basis = np.linalg.qr(np.random.default_rng(SEED).standard_normal((max(1, terms), rank)))[0]
-    slab = 512
+    slab_rows = 512
 
     def product(basis: np.ndarray, small: bool) -> np.ndarray:
         """Sum over rows x of x^T (x basis), or of (x basis)^T (x basis)."""
@@ -211,24 +281,30 @@ def fit_basis(fit: DataFrame, lat: np.ndarray, idf: np.ndarray, terms: int, rank
             lat, idf, basis = held.value
             out = np.zeros((basis.shape[1] if small else basis.shape[0], basis.shape[1]))
             for b in batches:
-                for words in b.column(0).to_pylist():
-                    t, w = _weights(words or [], lat, idf)
-                    size = float(np.sqrt((np.bincount(t, w) ** 2).sum())) if len(t) else 0.0
-                    if size > 0:
-                        w = w / size
-                        z = w @ basis[t]
-                        if small:
-                            out += np.outer(z, z)
-                        else:
-                            np.add.at(out, t, w[:, None] * z)
-            cut = range(0, len(out), slab)
-            yield pa.RecordBatch.from_arrays([pa.array([a // slab for a in cut], pa.int32()), pa.array([out[a : a + slab].tobytes() for a in cut], pa.binary())], names=["slab", "cells"])
+                for slab in _slabs(b, lat):
+                    at, term, weight, begins, two, length = _passages(*slab, lat, idf, len(basis))
+                    z = np.zeros((int(slab[2].sum()) + 1, basis.shape[1]))
+                    head = np.flatnonzero(np.diff(at, prepend=-1))
+                    z[at[head]] = np.add.reduceat(weight[:, None] * basis[term], head, axis=0)
+                    passage = (z[begins] + two * z[begins + 1]) / length
+                    if small:
+                        out += passage.T @ passage
+                        continue
+                    passage /= length
+                    z[:] = 0.0
+                    z[begins] = passage
+                    z[begins + 1] += two * passage
+                    order = np.argsort(term, kind="stable")
+                    head = np.flatnonzero(np.diff(term[order], prepend=-1))
+                    out[term[order[head]]] += np.add.reduceat(weight[order, None] * z[at[order]], head, axis=0)
+            cut = range(0, len(out), slab_rows)
+            yield pa.RecordBatch.from_arrays([pa.array([a // slab_rows for a in cut], pa.int32()), pa.array([out[a : a + slab_rows].tobytes() for a in cut], pa.binary())], names=["slab", "cells"])
 
         def added(t: pa.Table) -> pa.Table:
             total = np.sum([np.frombuffer(x.as_buffer(), np.float64) for x in t["cells"]], axis=0)
             return pa.table({"slab": t["slab"][:1], "cells": pa.array([total.tobytes()], pa.binary())})
 
-        sums = fit.select("words").mapInArrow(partial, "slab int, cells binary").groupBy("slab").applyInArrow(added, "slab int, cells binary")
+        sums = fit.select("words", *(["sizes"] if "sizes" in fit.columns else [])).mapInArrow(partial, "slab int, cells binary").groupBy("slab").applyInArrow(added, "slab int, cells binary")
         parts = sorted((r["slab"], r["cells"]) for r in sums.collect())  # terms x rank cells at most
         held.unpersist()
         return np.concatenate([np.frombuffer(c, np.float64) for _, c in parts]).reshape(-1, basis.shape[1]) if parts else np.zeros_like(basis)
@@ -434,7 +510,7 @@ class Space:
         return out
 
 
-def _model(docs: DataFrame, ids: list, words: list[list[str]], least_lcs: float, fit_passages: int) -> tuple:
+def _model(docs: DataFrame, ids: list, words: list[list[str]], least_lcs: float, fit_passages: int | None) -> tuple:
     spark = docs.sparkSession
     flat = [hashes_of(w) for w in words]
     vocabulary = Vocabulary(np.concatenate(flat) if flat else np.zeros(0, np.uint64))
@@ -448,10 +524,15 @@ def _model(docs: DataFrame, ids: list, words: list[list[str]], least_lcs: float,
     known = np.flatnonzero(df <= max(100, MOST_SHARE * all_docs))
     lat = np.full(len(df), -1)
     lat[known] = np.arange(len(known)) % TERMS
-    fit = seen.where("hash is not null").orderBy("hash", "words").limit(fit_passages).select("words")
-    fit = written(fit.unionByName(spark.createDataFrame([(n.tolist(),) for n in numbers], "words array<int>")), "decontam-fit")
+    if fit_passages is None:
+        fit = seen.where("sizes is not null")
+    else:
+        few = written(seen.where("hash is not null").orderBy("hash", "words").limit(fit_passages).select("words"), "decontam-fit")
+        remove(spark, seen)
+        seen, fit = few, few.withColumn("sizes", F.array(F.size("words")))
+    fit = fit.select("words", "sizes").unionByName(spark.createDataFrame([(n.tolist(), [len(n)]) for n in numbers], "words array<int>, sizes array<int>"))
     basis, _ = fit_basis(fit, lat, idf, min(TERMS, len(known)))
-    remove(spark, seen, fit)
+    remove(spark, seen)
     space = Space(vocabulary, lat, idf, math.log(1 + all_docs) + 0.1, basis.astype(np.float32), numbers)
     by_word = {w: float(idf[n]) for item, at in zip(words, numbers) for w, n in zip(item, at.tolist())}
     return ids, words, space, Index(words, by_word, least_lcs)
@@ -494,7 +575,7 @@ def _search(docs: DataFrame, model: tuple, least_cosine: float, least_lcs: float
 FOUND = "doc_id long, rid long, item_id long, cosine double, lcs double"
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LEAST_COSINE, least_lcs: float = LEAST_LCS, fit_passages: int = FIT_PASSAGES, most_item_bytes: int = MOST_ITEM_BYTES) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, least_cosine: float = LEAST_COSINE, least_lcs: float = LEAST_LCS, fit_passages: int | None = None, most_item_bytes: int = MOST_ITEM_BYTES) -> DataFrame:
     """docs(doc_id, text), benchmark(item_id, text) -> doc_id, rid, item_id, cosine, lcs: items found, best passage each.
 
     docs must be a plain read of a table: rid is a row's place in the read. cosine is that of the
@@ -533,5 +614,5 @@ def clean(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = contaminated(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
+    out = contaminated(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"), fit_passages=FIT_PASSAGES)
     return out.select("doc_id", "item_id", "cosine", "lcs")

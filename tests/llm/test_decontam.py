@@ -105,3 +105,27 @@ def test_nothing_to_search(spark):
     assert decontam.contaminated(docs.limit(0), items).count() == 0
     held = spark.createDataFrame([(None, None), (None, " ".join(f"w{i}" for i in range(20)))], "doc_id long, text string")
     assert [(r["doc_id"], r["item_id"]) for r in decontam.contaminated(held, items).collect()] == [(None, None)]
+
+
+def test_the_space_is_fitted_on_all_passages(spark, monkeypatch):
+    """Of short and long texts, also those cut into several rows: its singular values are those of all passages, one by one."""
+    monkeypatch.setattr(decontam, "RUN", 3)
+    monkeypatch.setattr(decontam, "SLAB_WORDS", 50)
+    texts = [draw(n) for n in (3, 31, 32, 33, 64, 65, 96, 97, 130, 500, 1000) for _ in range(4)]
+    docs = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)] + [(None, None), (99, " ")], "doc_id long, text string").repartition(2)
+    some = sorted({w for x in texts for w in x})[::3]
+    v = decontam.Vocabulary(decontam.hashes_of(some))
+    number = {w: int(np.searchsorted(v.hashes, decontam.hashes_of([w]))[0]) for w in some}
+    rng = np.random.default_rng(4)
+    idf, lat = (rng.random(len(some)) + 0.5).astype(np.float32), np.arange(len(some))
+    passages = [[number[x] for x in w[a : a + decontam.WINDOW] if x in number] for w in texts for a in decontam.windows(len(w))]
+    a = np.zeros((len(passages), len(some)))
+    for x, words in zip(a, passages):
+        np.add.at(x, words, idf[words])
+        x /= max(1e-300, np.linalg.norm(x))
+    seen = decontam.survey(docs, v)
+    basis, values = decontam.fit_basis(seen.where("sizes is not null"), lat, idf, len(some), rank=len(some))
+    want = np.linalg.svd(a)[1]
+    assert np.allclose(values, want[: len(values)], atol=1e-6) and (want[len(values) :] < 1e-3).all() and len(values) > 50
+    counts = {r["term"]: r["n"] for r in seen.where("term is not null").groupBy("term").sum("n").withColumnRenamed("sum(n)", "n").collect()}
+    assert counts[-1] == len(texts) + 2 and all(counts[number[w]] == sum(w in x for x in texts) for w in some)

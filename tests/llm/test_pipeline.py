@@ -132,3 +132,11 @@ def test_pieces_of_a_long_text_give_the_same_grams(monkeypatch):
     whole = sorted(langid.grams(long).tolist())
     monkeypatch.setattr(langid, "PIECE", 50)
     assert sorted(langid.grams(long).tolist()) == whole
+
+
+def test_the_benchmark_stage_is_fitted_on_all_passages(spark, made, monkeypatch):
+    sf, _, _ = made
+    given, real = [], decontam.survey
+    monkeypatch.setattr(decontam, "survey", lambda docs, vocabulary, most=None: given.append(most) or real(docs, vocabulary, most))
+    corpus_pipeline.decontaminate(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf).count()
+    assert given == [None]
